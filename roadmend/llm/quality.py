@@ -23,8 +23,8 @@ from roadmend.llm.common import arrow, encoded
 
 BUCKETS = 1 << 16
 MAX_TRUSTED = 20_000
-#: Nats per n-gram below which a document is rejected, and what is added to each cell's count.
-THRESHOLD, SMOOTH = -0.2, 0.5
+#: Nats per n-gram below which a document is rejected, and what is added to each cell's count in both multinomials.
+THRESHOLD, SMOOTH = -0.22, 2.0
 REPEAT = 8
 SYMBOLS = b"#*$%&|<>"
 MIX = np.uint64(0x9E3779B97F4A7C15)
@@ -103,8 +103,8 @@ def fit(docs: DataFrame, trusted: DataFrame, *, id_col: str = "doc_id", text_col
     raw[at], target[at] = sums["raw"].to_numpy(), sums["target"].to_numpy()
     if not target.sum():
         return np.zeros(buckets)
-    share = lambda n: np.log((n + SMOOTH) / (n.sum() + SMOOTH * buckets))
-    return share(target) - share(raw)
+    # the raw counts are brought to the target's size first, so a cell too rare to be expected there says little
+    return np.log((target + SMOOTH) / (raw * (target.sum() / raw.sum()) + SMOOTH))
 
 
 COUNTS = [("n_words", pa.int64()), ("word_chars", pa.int64()), ("n_symbols", pa.int64()), ("n_dup_lines", pa.int64()), ("n_repeat_words", pa.int64()), ("llr", pa.float64())]

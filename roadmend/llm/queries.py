@@ -7,10 +7,23 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from roadmend.llm import decontaminate, quality
+from roadmend.llm import decontaminate, mainhtml, quality, urls
+from roadmend.llm import shard as sharding
 from roadmend.llm.common import table
 
 
+def op4_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return urls.judge(table(spark, sf_dir, "pages"))
+
+
+def op5_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sharding.digest(sharding.shard(table(spark, sf_dir, "documents"), 24))
+
+
+def op8_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mainhtml.main_text(table(spark, sf_dir, "pages"))
+
+
 def op9_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = decontaminate.decontaminate(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
     return decontaminate.digest(found)
@@ -21,8 +34,37 @@ def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op4_url_filter": op4_url_filter,
+    "op5_sharding": op5_sharding,
+    "op8_main_text": op8_main_text,
     "op9_decontamination": op9_decontamination,
     "op10_quality": op10_quality,
 }
 
-ORACLE_SQL: dict[str, str] = {}
+#: The site rules and pattern rules of urls.py in SQL: LIKE over the same canonical string.
+URL_SQL = """
+WITH cut AS (
+  SELECT page_id, CASE WHEN position('://' IN coalesce(url, '')) > 0 THEN substr(url, position('://' IN url) + 3) ELSE '' END AS rest FROM pages
+), parts AS (
+  SELECT page_id, translate(regexp_extract(rest, '^[^/?#]*'), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS host,
+         regexp_extract(substr(rest, length(regexp_extract(rest, '^[^/?#]*')) + 1), '^[^?#]*') AS path FROM cut
+), rules(name, verdict, host_end, path_start) AS (
+  VALUES ('com/', 'allow', '.com', '/'), ('example.com/en/', 'block', '.example.com', '/en/'), ('www.example.com/en/', 'allow', '.www.example.com', '/en/'),
+         ('net/es/', 'block', '.net', '/es/'), ('net/fr/', 'block', '.net', '/fr/')
+), globs(name, verdict, pattern) AS (
+  VALUES {globs}
+), by_site AS (
+  SELECT page_id, arg_max(name, length(name)) AS name, arg_max(verdict, length(name)) AS verdict
+  FROM parts p JOIN rules r ON ends_with('.' || p.host, r.host_end) AND starts_with(p.path, r.path_start) GROUP BY page_id
+), by_glob AS (
+  SELECT page_id, name, verdict FROM (
+    SELECT page_id, name, verdict, row_number() OVER (PARTITION BY page_id ORDER BY length(name) DESC, name) AS k
+    FROM parts p JOIN globs g ON '.' || p.host || '#' || p.path LIKE g.pattern WHERE p.host <> '' OR p.path <> '') WHERE k = 1
+)
+SELECT p.page_id, p.host, p.path, s.name AS rule, CASE WHEN s.name IS NULL THEN g.name END AS pattern, coalesce(s.verdict, g.verdict, 'allow') AS verdict
+FROM parts p LEFT JOIN by_site s USING (page_id) LEFT JOIN by_glob g USING (page_id)
+"""
+
+ORACLE_SQL: dict[str, str] = {
+    "op4_url_filter": URL_SQL.format(globs=", ".join(f"('{r.name}', '{r.verdict}', '{r.glob.replace('*', '%')}')" for r in urls.PATTERNS)),
+}

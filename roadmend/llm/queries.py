@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from roadmend.llm import decontaminate, mainhtml, quality, simhash, urls
+from roadmend.llm import decontaminate, mainhtml, quality, simhash, urls, windows
 from roadmend.llm import shard as sharding
 from roadmend.llm.common import table
 
@@ -24,6 +24,10 @@ def op5_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.digest(sharding.shard(table(spark, sf_dir, "documents"), 24))
 
 
+def op6_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return windows.cleaned(table(spark, sf_dir, "documents"))
+
+
 def op8_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mainhtml.main_text(table(spark, sf_dir, "pages"))
 
@@ -41,6 +45,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_simhash": op1_simhash,
     "op4_url_filter": op4_url_filter,
     "op5_sharding": op5_sharding,
+    "op6_substring_dedup": op6_substring_dedup,
     "op8_main_text": op8_main_text,
     "op9_decontamination": op9_decontamination,
     "op10_quality": op10_quality,

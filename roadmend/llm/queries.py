@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from roadmend.llm import decontaminate, mainhtml, quality, simhash, urls, windows
+from roadmend.llm import classlm, decontaminate, mainhtml, quality, simhash, urls, windows
 from roadmend.llm import shard as sharding
 from roadmend.llm.common import table
 
@@ -28,6 +28,10 @@ def op6_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return windows.cleaned(table(spark, sf_dir, "documents"))
 
 
+def op7_class_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return classlm.language_model(table(spark, sf_dir, "documents"))
+
+
 def op8_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mainhtml.main_text(table(spark, sf_dir, "pages"))
 
@@ -46,6 +50,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op4_url_filter": op4_url_filter,
     "op5_sharding": op5_sharding,
     "op6_substring_dedup": op6_substring_dedup,
+    "op7_class_lm": op7_class_lm,
     "op8_main_text": op8_main_text,
     "op9_decontamination": op9_decontamination,
     "op10_quality": op10_quality,

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from roadmend.llm import classlm, decontaminate, mainhtml, quality, simhash, urls, windows
+from roadmend.llm import classlm, decontaminate, mainhtml, mixing, pii, quality, simhash, urls, windows
 from roadmend.llm import shard as sharding
 from roadmend.llm.common import table
 
@@ -16,6 +16,14 @@ def op1_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_duplicates(table(spark, sf_dir, "documents"))
 
 
+def op2_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.sampled(table(spark, sf_dir, "documents"))
+
+
+def op3_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.digest(pii.find(table(spark, sf_dir, "documents")))
+
+
 def op4_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return urls.judge(table(spark, sf_dir, "pages"))
 
@@ -47,6 +55,8 @@ def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_simhash": op1_simhash,
+    "op2_mixing": op2_mixing,
+    "op3_pii": op3_pii,
     "op4_url_filter": op4_url_filter,
     "op5_sharding": op5_sharding,
     "op6_substring_dedup": op6_substring_dedup,

@@ -18,7 +18,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from roadmend.llm.common import settle
+from roadmend.llm.common import SPACE, settle
 
 SIDES = ["source", "lang", "topic"]
 #: Powers of the shares that serve as targets, the part of all tokens that is asked for, the marginals' largest relative error, and rounds at most.
@@ -31,20 +31,19 @@ def form(text: Column) -> Column:
     """The form of a text: what its characters tell, cheaply."""
     text = F.coalesce(text, F.lit(""))
     n = F.greatest(F.length(text), F.lit(1))
-    without = lambda chars: F.length(text) - F.length(F.translate(text, chars, ""))
+    number = lambda chars: F.regexp_count(text, F.lit(f"[{chars}]"))
     return (
-        F.when(without("0123456789") * 20 > n, "numeric")
-        .when(without("|{}[]<>=;#*$%&") * 20 > n, "markup")
-        .when(without("!?") * 40 > n, "dialogue")
-        .when(without("\n") * 60 > n, "lines")
+        F.when(number("0-9") * 20 > n, "numeric")
+        .when(number(r"|{}\[\]<>=;#*$%&") * 20 > n, "markup")
+        .when(number("!?") * 40 > n, "dialogue")
+        .when(number(r"\n") * 60 > n, "lines")
         .otherwise("prose")
     )
 
 
 def measured(docs: DataFrame, id_col: str, text_col: str, topic: Column | None) -> DataFrame:
     """id, the three sides and n_tokens of each document."""
-    text = F.trim(F.translate(F.coalesce(F.col(text_col), F.lit("")), "\t\n\x0b\x0c\r", "     "))
-    words = F.when(F.length(text) == 0, 0).otherwise(F.size(F.split(text, " +"))).cast("long")
+    words = F.regexp_count(F.coalesce(F.col(text_col), F.lit("")), F.lit(rf"[^{SPACE}]++")).cast("long")
     side = lambda c: F.coalesce(F.col(c).cast("string") if c in docs.columns else F.lit(None).cast("string"), F.lit("?"))
     return docs.select(F.col(id_col).alias("id"), side("source").alias("source"), side("lang").alias("lang"), F.coalesce(form(F.col(text_col)) if topic is None else topic.cast("string"), F.lit("?")).alias("topic"), words.alias("n_tokens"))
 

@@ -217,7 +217,8 @@ def repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text",
     travel = settle(travelling(own, field(met, bits), field(met.where("hot"), bits), window, seed), "superkmers")
     cold = in_buckets(travel.where("not hot"), window)
     single = travel.where("hot").select("packed", "doc", "text_key", "at")
-    low = single.groupBy("packed").agg(F.min("doc").alias("first"), F.max("doc").alias("last")).where("first < last").select("packed", "first")
+    # written, so that the join deals both sides out anew and Spark can split a digest that many documents share
+    low = settle(single.groupBy("packed").agg(F.min("doc").alias("first"), F.max("doc").alias("last")).where("first < last").select("packed", "first"), "hot")
     hot = single.join(low, "packed").where("doc > first").select("doc", "text_key", F.col("at").alias("begin"), (F.col("at") + window).alias("end"))
     return cold.unionByName(hot)
 

@@ -1,4 +1,4 @@
-"""Every query by name."""
+"""Every query by name, with the SQL that says the same for another engine."""
 
 from __future__ import annotations
 
@@ -6,9 +6,12 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
-ORACLE_SQL: dict[str, str] = {}
+from roadmend.plans import oracles, workloads
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = dict(workloads.QUERIES)
+ORACLE_SQL: dict[str, str] = {k: v for k, v in oracles.SQL.items() if k in QUERIES}
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/lineitem.parquet")
+    """The whole refinement of the prior map, scored against the reference."""
+    return workloads.buffer_table(spark, sf_dir)

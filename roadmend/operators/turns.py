@@ -35,10 +35,17 @@ def classify(found: DataFrame, straight_deg: float = STRAIGHT_DEG) -> DataFrame:
     return found.withColumn("_n", flattest).withColumn("movement", F.when(straight, "straight").when(F.col("turn_deg") > 0, "left").otherwise("right")).drop("_n")
 
 
+def driven(crossings: DataFrame, trip: list[str]) -> DataFrame:
+    """Crossings of roads that a trip follows over two profiles or more: one that starts or ends at a junction meets the end profiles of its other roads as well."""
+    w = Window.partitionBy(*trip, "road_id")
+    return crossings.withColumn("_far", F.max("prof_no").over(w) > F.min("prof_no").over(w)).where("_far").drop("_far")
+
+
 def paths(crossings: DataFrame, link_across: str = "turn") -> DataFrame:
     """(trace_id, road_id, next_road): the roads of a trip in order, each once per visit. ``link_across="turn"`` rejoins trips that were cut by a turn
     only; ``"none"`` takes trips as they were cut."""
     key = ["trace_id", "gap_no" if link_across == "turn" else "trip_no"]
+    crossings = driven(crossings, key)
     w = Window.partitionBy(*key).orderBy("seg_no", "part", "road_id", "prof_no")
     changed = crossings.withColumn("_was", F.lag("road_id").over(w)).where(F.col("_was").isNull() | (F.col("_was") != F.col("road_id")))
     return changed.withColumn("next_road", F.lead("road_id").over(w)).select(*key, "seg_no", "road_id", "next_road")
@@ -77,6 +84,6 @@ def verdicts(found: DataFrame, min_support: int = 1) -> DataFrame:
 def oneway(crossings: DataFrame, min_traces: int = 3, max_minor: int = 0) -> DataFrame:
     """(road_id, n_forward, n_backward, oneway): roads that traces use in one direction only. ``crossings`` must not have been filtered by direction."""
     trip = F.struct("trace_id", "trip_no")
-    got = crossings.groupBy("road_id").agg(F.count_distinct(F.when(F.col("cos_angle") > 0, trip)).alias("n_forward"), F.count_distinct(F.when(F.col("cos_angle") < 0, trip)).alias("n_backward"))
+    got = driven(crossings, ["trace_id", "trip_no"]).groupBy("road_id").agg(F.count_distinct(F.when(F.col("cos_angle") > 0, trip)).alias("n_forward"), F.count_distinct(F.when(F.col("cos_angle") < 0, trip)).alias("n_backward"))
     minor, total = F.least("n_forward", "n_backward"), F.col("n_forward") + F.col("n_backward")
     return got.withColumn("oneway", (minor <= max_minor) & (total >= min_traces))

@@ -145,7 +145,7 @@ SQL["displacement"] = chain(W_REFINED, "SELECT count(*) AS n, round(max(abs(offs
 SQL["sigma_profile"] = chain(W_REFINED, """
 SELECT cast(lanes AS bigint) AS lanes, class, count(*) AS n_vertices, round(avg(sigma_m), 4) AS sigma_m, round(avg(stderr_m), 4) AS stderr_m, round(avg(n), 4) AS n_crossings FROM vertices v JOIN roads r USING (road_id) WHERE NOT from_prior GROUP BY 1, 2""")
 SQL["lanes_world"] = chain(W_REFINED, """
-SELECT road_id, cast(lanes AS bigint) AS lanes_true, n, round(sigma, 4) AS sigma_m, cast(CASE WHEN 2 * sigma < 5.5 THEN 1 ELSE floor(2 * sigma / 3.5 + 0.5) END AS bigint) AS lanes, n_traces, n_traces > 16 AS reliable
+SELECT road_id, cast(lanes AS bigint) AS lanes_true, cast(n AS bigint) AS n, round(sigma, 4) AS sigma_m, cast(CASE WHEN 2 * sigma < 5.5 THEN 1 ELSE floor(2 * sigma / 3.5 + 0.5) END AS bigint) AS lanes, n_traces, n_traces > 16 AS reliable
 FROM (SELECT road_id, sum(k) AS n, sqrt(sum(ss) / (sum(k) - count(*))) AS sigma FROM (SELECT road_id, prof_no, count(*) AS k, sum(offset_m * offset_m) - sum(offset_m) * sum(offset_m) / count(*) AS ss FROM kept GROUP BY 1, 2) GROUP BY 1)
 JOIN (SELECT road_id, count(DISTINCT trace_id) AS n_traces FROM kept GROUP BY 1) USING (road_id) JOIN (SELECT road_id, lanes FROM roads) USING (road_id)""")
 
@@ -213,7 +213,8 @@ SQL["junction_exits"] = chain(W, "SELECT node_id, in_road, out_road, movement FR
 
 def paths(number: str) -> dict[str, str]:
     return {
-        "visits": f"SELECT * FROM (SELECT *, lag(road_id) OVER w AS was FROM own WHERE NOT paired OR road_id < 300 WINDOW w AS (PARTITION BY trace_id, {number} ORDER BY seg_no, part, road_id, prof_no)) WHERE was IS NULL OR was <> road_id",
+        "driven": f"SELECT * FROM (SELECT *, max(prof_no) OVER w > min(prof_no) OVER w AS far FROM own WHERE NOT paired OR road_id < 300 WINDOW w AS (PARTITION BY trace_id, {number}, road_id)) WHERE far",
+        "visits": f"SELECT * FROM (SELECT *, lag(road_id) OVER w AS was FROM driven WINDOW w AS (PARTITION BY trace_id, {number} ORDER BY seg_no, part, road_id, prof_no)) WHERE was IS NULL OR was <> road_id",
         "moves": f"SELECT road_id AS in_road, lead(road_id) OVER (PARTITION BY trace_id, {number} ORDER BY seg_no, part, road_id, prof_no) AS out_road FROM visits",
         "taken": "SELECT in_road, out_road, count(*) AS n FROM moves WHERE out_road IS NOT NULL GROUP BY 1, 2",
         "turned": """
@@ -229,9 +230,15 @@ SQL["turn_verdicts"] = chain(W_OWN | paths("gap_no") | {"t": "SELECT *, n_straig
 SELECT node_id, in_road, concat_ws(',', CASE WHEN n > 0 AND n_straight = n THEN 'ONLY_STRAIGHT' END, CASE WHEN n > 0 AND n_left = n THEN 'ONLY_LEFT' END, CASE WHEN n > 0 AND n_right = n THEN 'ONLY_RIGHT' END,
        CASE WHEN n > 0 AND NOT one AND has_straight AND n_straight = 0 AND n_left > 0 AND n_right > 0 THEN 'BAN_STRAIGHT' END, CASE WHEN n > 0 AND NOT one AND has_left AND n_left = 0 THEN 'BAN_LEFT' END, CASE WHEN n > 0 AND NOT one AND has_right AND n_right = 0 THEN 'BAN_RIGHT' END) AS verdicts,
        n_exits = 1 AND n > 0 AS trivial FROM t""")
+PLANTED = """
+SELECT node_id, in_road, CASE WHEN count(*) FILTER (used) = 1 THEN 'ONLY_' || upper(max(movement) FILTER (used))
+       ELSE concat_ws(',', CASE WHEN bool_or(movement = 'straight' AND NOT used) AND bool_or(movement = 'left' AND used) AND bool_or(movement = 'right' AND used) THEN 'BAN_STRAIGHT' END, CASE WHEN bool_or(movement = 'left' AND NOT used) THEN 'BAN_LEFT' END, CASE WHEN bool_or(movement = 'right' AND NOT used) THEN 'BAN_RIGHT' END) END AS expected
+FROM (SELECT p.node_id, p.in_road, p.movement, a.out_road IS NOT NULL AS used FROM true_exits p LEFT JOIN allowed a ON a.in_road = p.in_road AND a.in_rev = p.in_rev AND a.out_road = p.out_road) GROUP BY 1, 2"""
+SQL["turn_recovery"] = f"SELECT count(*) AS n_approaches, count(*) FILTER (verdicts = expected) AS n_right, count(*) FILTER (verdicts <> '') AS n_verdicts FROM ({SQL['turn_verdicts']}) JOIN ({chain(W, PLANTED)}) USING (node_id, in_road)"
 SQL["oneway_inferred"] = chain(W_FOUND, f"""
 SELECT *, least(n_forward, n_backward) <= 0 AND n_forward + n_backward >= 3 AS oneway
-FROM (SELECT road_id, count(DISTINCT CASE WHEN cosa > 0 THEN (trace_id, trip_no) END) AS n_forward, count(DISTINCT CASE WHEN cosa < 0 THEN (trace_id, trip_no) END) AS n_backward FROM found WHERE {ok(20, False)} GROUP BY 1)""")
+FROM (SELECT road_id, count(DISTINCT CASE WHEN cosa > 0 THEN (trace_id, trip_no) END) AS n_forward, count(DISTINCT CASE WHEN cosa < 0 THEN (trace_id, trip_no) END) AS n_backward
+      FROM (SELECT *, max(prof_no) OVER w > min(prof_no) OVER w AS far FROM found WHERE {ok(20, False)} WINDOW w AS (PARTITION BY trace_id, trip_no, road_id)) WHERE far GROUP BY 1)""")
 
 # Direct crossings.
 

@@ -260,6 +260,18 @@ def turn_verdicts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return turns.verdicts(turns.counts(*world_paths(spark, sf_dir))).select("node_id", "in_road", "verdicts", "trivial")
 
 
+@query
+def turn_recovery(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Verdicts against the turns that the world plants."""
+    found = turns.verdicts(turns.counts(*world_paths(spark, sf_dir)))
+    used = fixtures.of_world(spark, sf_dir, "allowed").select("in_road", "in_rev", "out_road", F.lit(True).alias("used"))
+    every = fixtures.of_world(spark, sf_dir, "true_exits").join(used, ["in_road", "in_rev", "out_road"], "left").withColumn("used", F.coalesce("used", F.lit(False)))
+    can, may = (lambda m: F.bool_or((F.col("movement") == m) & F.col("used"))), (lambda m: F.bool_or((F.col("movement") == m) & ~F.col("used")))
+    bans = F.concat_ws(",", F.when(may("straight") & can("left") & can("right"), "BAN_STRAIGHT"), F.when(may("left"), "BAN_LEFT"), F.when(may("right"), "BAN_RIGHT"))
+    expected = every.groupBy("node_id", "in_road").agg(F.when(F.count_if("used") == 1, F.concat(F.lit("ONLY_"), F.upper(F.max(F.when(F.col("used"), F.col("movement")))))).otherwise(bans).alias("expected"))
+    return found.join(expected, ["node_id", "in_road"]).agg(F.count("*").alias("n_approaches"), F.count_if(F.col("verdicts") == F.col("expected")).alias("n_right"), F.count_if(F.col("verdicts") != "").alias("n_verdicts"))
+
+
 @query
 def turn_counts_as_cut(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The same with trips as the angle rule cut them: sparse loggers lose their turns."""

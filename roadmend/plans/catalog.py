@@ -6,10 +6,10 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from roadmend.plans import oracles, workloads
+from roadmend.plans import oracles, relational, streams, workloads
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = dict(workloads.QUERIES)
-ORACLE_SQL: dict[str, str] = {k: v for k, v in oracles.SQL.items() if k in QUERIES}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = workloads.QUERIES | relational.QUERIES | streams.QUERIES
+ORACLE_SQL: dict[str, str] = {k: v for k, v in (oracles.SQL | relational.SQL | streams.SQL).items() if k in QUERIES}
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:

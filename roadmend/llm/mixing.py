@@ -64,7 +64,7 @@ def raked(cells: DataFrame, tolerance: float = TOLERANCE, rounds: int = ROUNDS)
     """``cells`` (sides, n, t_*) with ``weight``, whose marginals are the targets of the total; cells are few, documents many."""
     total = float(cells.agg(F.sum("n")).first()[0] or 0)
     now = cells.withColumn("weight", F.col("n").cast("double"))
-    for _ in range(0, rounds, AT_ONCE):
+    for _ in range(0, rounds if total else 0, AT_ONCE):
         for _ in range(AT_ONCE):
             for side in SIDES:
                 sums = F.sum("weight").over(Window.partitionBy(side))

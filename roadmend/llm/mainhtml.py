@@ -33,6 +33,9 @@ SIBLINGS = {"li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "
 ENDS_P = frozenset("address article aside blockquote center details dir div dl fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hr main menu nav ol p pre section table ul li dd dt".split())
 #: Words of class, id and role that mark what is not the article.
 BOILER = frozenset("ad ads advert adverts advertisement advertising banner sponsor sponsored promo promotion sidebar side aside menu nav navbar navigation breadcrumb breadcrumbs header masthead footer foot cookie cookies consent gdpr notice notices alert popup modal newsletter subscribe signup login share sharing social related recommended comment comments commentlist disqus respond reply replies widget toolbar pagination pager tags search form contentinfo complementary".split())
+#: Those of them that mark a name wherever they stand in it; names that deny or describe a layout mark nothing.
+ANYWHERE = frozenset("comment comments commentlist disqus sidebar cookie cookies advert adverts advertisement sponsored newsletter navbar navigation breadcrumb breadcrumbs footer masthead".split())
+DENIED = frozenset("no has with without".split())
 ROOTS = frozenset(["article", "main"])
 MARKS = frozenset(".,;:!?…。、，；：！？«»\"'()")
 SPACES = re.compile(r"\s+")
@@ -52,11 +55,11 @@ class Block:
 
 
 def marked(attributes: str) -> bool:
-    """Whether a class, id or role names something beside the article; short words count only as whole names."""
+    """Whether a class, id or role names something beside the article: by its first or last word, or by a plain one anywhere."""
     for m in NAMED.finditer(attributes):
         for name in (m[1] or m[2] or m[3] or "").lower().split():
             words = PART.findall(name)
-            if name in BOILER or (words and (words[0] in BOILER or words[-1] in BOILER)):
+            if words and words[0] not in DENIED and (words[0] in BOILER or words[-1] in BOILER or not ANYWHERE.isdisjoint(words)):
                 return True
     return False
 

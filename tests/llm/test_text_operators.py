@@ -345,6 +345,12 @@ def test_main_text(tag):
     assert got == want if tag in ("article", "main") else got == want or got == want[1:]
 
 
+@pytest.mark.parametrize("name,gone", [("comments", True), ("post-comments-list", True), ("reader_comment", True), ("ad", True), ("ad-slot", True), ("download", False), ("headline", False), ("no-sidebar", False), ("lead", False), ("site-footer", True)])
+def test_names_of_parts_beside_the_article(name, gone):
+    page = f'<body><article><p>First part, with some text.</p><div class="{name}"><p>Inner part, with some text.</p></div></article></body>'
+    assert ("Inner" not in mainhtml.extract(page)) is gone
+
+
 def test_main_text_of_all_pages(spark):
     for r in spark.read.parquet(f"{SF2}/pages.parquet").join(mainhtml.main_text(spark.read.parquet(f"{SF2}/pages.parquet")).select("page_id", "text", "n_chars"), "page_id").collect():
         inner = re.search(r"<article>(.*?)(</article>|\Z)", r.html, re.S)[1]

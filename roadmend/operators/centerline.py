@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -91,18 +93,19 @@ def own_crossings(roads: DataFrame, links: DataFrame, laid: DataFrame, matching:
     return fcm.separate(found, neighbours.classify(neighbours.find(roads, laid)), clustering)
 
 
-def refine(roads: DataFrame, fixes: DataFrame, matching: Matching = Matching(), clustering: Clustering = Clustering(), trimming: Trimming = Trimming(), cleaning: Cleaning = Cleaning(), separate: bool = True) -> DataFrame:
-    """From the prior map and raw fixes to new vertices."""
+def refine(roads: DataFrame, fixes: DataFrame | None = None, matching: Matching = Matching(), clustering: Clustering = Clustering(), trimming: Trimming = Trimming(), cleaning: Cleaning = Cleaning(), separate: bool = True, links: DataFrame | None = None) -> DataFrame:
+    """From the prior map and raw fixes, or links that are clean already, to new vertices."""
     laid = profiles.lay(roads, matching)
-    own = own_crossings(roads, prep.clean(fixes, cleaning), laid, matching, clustering, separate)
+    links = prep.clean(fixes, cleaning) if links is None else links
+    own = own_crossings(roads, links, laid, matching, clustering, separate)
     return vertices(trim(own, trimming), laid)
 
 
-def refine_rounds(roads: DataFrame, fixes: DataFrame, rounds: int = 2, settle=lambda df: df.checkpoint(), **cfg) -> DataFrame:
-    """Refines again on the refined map, which takes away what narrow profiles cut off; each round's map is written down."""
-    now, found = roads, None
-    about = roads.drop("vertices")
+def refine_rounds(roads: DataFrame, fixes: DataFrame | None = None, rounds: int = 2, settle: Callable[[DataFrame], DataFrame] = lambda df: df.checkpoint(), **cfg) -> list[DataFrame]:
+    """Refines again on the refined map, which takes away what narrow profiles cut off: the vertices of each round. ``settle`` writes a round down, by
+    default as a checkpoint in the session's shared folder, so that the next one doesn't carry its lineage."""
+    now, about, found = roads, roads.drop("vertices"), []
     for _ in range(rounds):
-        found = settle(refine(now, fixes, **cfg))
-        now = chain(found).join(about, "road_id")
+        found.append(settle(refine(now, fixes, **cfg)))
+        now = chain(found[-1]).join(about, "road_id")
     return found

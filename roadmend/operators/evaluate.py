@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -94,6 +96,32 @@ def buffer_share_sampled(lines: DataFrame, reference: DataFrame, radii: tuple[fl
     return whole.groupBy("radius_m").agg(F.count_if("ok").alias("n_inside"), F.count("*").alias("n_total"), F.avg("part").alias("length_share"))
 
 
+def buffer_share_by_tile(lines: DataFrame, reference: DataFrame, radii: tuple[float, ...] = RADII, tile_m: float = 500.0, step_m: float = 1.0) -> DataFrame:
+    """Another check of the exact form: tiles of both maps meet in one task and distances are sampled in NumPy. A segment belongs to the tile of its middle, a reference
+    segment to every tile near it."""
+    own = profiles.pieces(lines)
+    own = own.select("road_id", "piece", "ax", "ay", "bx", "by", geo.cell((F.col("ax") + F.col("bx")) / 2, tile_m).alias("cx"), geo.cell((F.col("ay") + F.col("by")) / 2, tile_m).alias("cy"))
+    ref = profiles.pieces(reference)
+    boxes = geo.cells(F.least("ax", "bx"), F.greatest("ax", "bx"), F.least("ay", "by"), F.greatest("ay", "by"), tile_m / 2, tile_m)
+    ref = ref.select(F.col("ax").alias("ux"), F.col("ay").alias("uy"), F.col("bx").alias("vx"), F.col("by").alias("vy"), F.inline(boxes))
+
+    def one(a: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
+        rows = []
+        u, d = b[["ux", "uy"]].to_numpy(), b[["vx", "vy"]].to_numpy() - b[["ux", "uy"]].to_numpy()
+        for r in a.itertuples():
+            t = np.linspace(0, 1, max(2, int(np.hypot(r.bx - r.ax, r.by - r.ay) / step_m) + 2))[:, None]
+            p = np.array([[r.ax, r.ay]]) + t * np.array([[r.bx - r.ax, r.by - r.ay]])
+            far = np.inf
+            if len(b):
+                at = np.clip((((p[:, None] - u) * d).sum(axis=2)) / (d * d).sum(axis=1), 0, 1)
+                far = np.sqrt((((p[:, None] - u - at[..., None] * d) ** 2).sum(axis=2))).min(axis=1).max()
+            rows += [(k, bool(far <= k + EPS)) for k in map(float, radii)]
+        return pd.DataFrame(rows, columns=["radius_m", "ok"])
+
+    got = own.groupBy("cx", "cy").cogroup(ref.groupBy("cx", "cy")).applyInPandas(one, "radius_m double, ok boolean")
+    return got.groupBy("radius_m").agg(F.count_if("ok").alias("n_inside"), F.count("*").alias("n_total"))
+
+
 def displacement(vertices: DataFrame) -> DataFrame:
     """How far vertices moved from the prior road, over those that traces placed."""
     o = F.abs("offset_m")

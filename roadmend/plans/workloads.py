@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import tempfile
+import uuid
 from collections.abc import Callable
 from dataclasses import replace
 
@@ -214,6 +216,26 @@ def buffer_pivot(spark: SparkSession, sf_dir: str) -> DataFrame:
     return buffer_table(spark, sf_dir).groupBy("map").pivot("radius_m", [2.0, 5.0, 7.0]).agg(F.first("share")).toDF("map", "within_2", "within_5", "within_7")
 
 
+def written(df: DataFrame) -> DataFrame:
+    """``df`` as a table in the session's shared folder, where one is configured."""
+    spark = df.sparkSession
+    base = spark.sparkContext.getConf().get("spark.checkpoint.dir") or f"{tempfile.gettempdir()}/roadmend"
+    path = f"{base.rstrip('/')}/round-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return spark.read.parquet(path)
+
+
+@query
+def refine_twice(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The share within each radius after one round and after a second on the refined map."""
+    reference = fixtures.true_roads(spark, sf_dir)
+    out = None
+    for i, v in enumerate(centerline.refine_rounds(fixtures.prior_roads(spark, sf_dir), rounds=2, settle=written, links=written(world_links(spark, sf_dir)))):
+        one = evaluate.buffer_share(centerline.chain(v), reference).select(F.lit(i + 1).alias("round"), "radius_m", "n_inside", "n_total", F.round("share", 6).alias("share"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 @query
 def worse_than_prior(spark: SparkSession, sf_dir: str) -> DataFrame:
     roads, laid, found = refined(spark, sf_dir)

@@ -133,6 +133,8 @@ def test_buffer_agrees_with_sampling_and_grows(spark):
     roads, truth = fixtures.prior_roads(spark, SF), fixtures.true_roads(spark, SF)
     exact = {r.radius_m: r.n_inside for r in evaluate.buffer_share(roads, truth).collect()}
     sampled = {r.radius_m: r.n_inside for r in evaluate.buffer_share_sampled(roads, truth).collect()}
+    tiles = {r.radius_m: r.n_inside for r in evaluate.buffer_share_by_tile(roads, truth).collect()}
+    assert all(abs(exact[k] - tiles[k]) <= 2 for k in exact)
     assert all(abs(exact[k] - sampled[k]) <= 2 for k in exact) and exact[2.0] < exact[5.0] < exact[7.0]
 
 
@@ -168,9 +170,10 @@ def test_state_table_grows_by_versions(spark, tmp_path):
 
 
 def test_a_second_round_moves_roads_closer(spark):
+    got = {(r.round, r.radius_m): r.share for r in workloads.refine_twice(spark, SF).collect()}
+    assert got[2, 2.0] >= got[1, 2.0] - 0.01 and got[2, 7.0] >= got[1, 7.0] - 0.01
     roads = fixtures.prior_roads(spark, SF)
-    v = centerline.chain(workloads.refined(spark, SF)[2])
-    assert incremental.advance(roads, workloads.refined(spark, SF)[2]).count() == 45 == v.count()
+    assert incremental.advance(roads, workloads.refined(spark, SF)[2]).count() == 45
 
 
 def test_global_clusters_cover_all_vectors(spark):

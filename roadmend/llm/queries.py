@@ -90,6 +90,31 @@ SELECT p.page_id, p.host, p.path, s.name AS rule, CASE WHEN s.name IS NULL THEN
 FROM parts p LEFT JOIN by_site s USING (page_id) LEFT JOIN by_glob g USING (page_id)
 """
 
+#: Words of documents by the six separators, every window of 50 with the least document that holds it, and the words that none covers.
+SUBSTRING_SQL = r"""
+WITH d AS (SELECT doc_id, list_filter(string_split_regex(coalesce(text, ''), '[\x20\x09-\x0D]+'), lambda x: x <> '') AS w FROM documents),
+wins AS (SELECT doc_id, k, min(doc_id) OVER (PARTITION BY win) AS least FROM (SELECT doc_id, k, array_to_string(list_slice(w, k, k + 49), ' ') AS win FROM d, unnest(generate_series(1, len(w) - 49)) t(k))),
+gone AS (SELECT DISTINCT doc_id, p FROM wins, unnest(generate_series(k, k + 49)) t(p) WHERE least < doc_id),
+each AS (SELECT doc_id, unnest(w) AS word, generate_subscripts(w, 1) AS p FROM d),
+kept AS (SELECT e.doc_id, count(g.p) AS n_removed, string_agg(word, ' ' ORDER BY p) FILTER (g.p IS NULL) AS text FROM each e LEFT JOIN gone g USING (doc_id, p) GROUP BY 1)
+SELECT d.doc_id, cast(len(w) AS bigint) AS n_words, coalesce(n_removed, 0) AS n_removed, sha256(coalesce(text, '')) AS kept_sha256 FROM d LEFT JOIN kept USING (doc_id)
+"""
+
+#: Windows of both tables as joined words, met by equality; covered words are counted once.
+BENCHMARK_SQL = r"""
+WITH d AS (SELECT doc_id, list_filter(string_split_regex(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^0-9a-z\x{80}-\x{10FFFF}]+'), lambda x: x <> '') AS w FROM documents),
+i AS (SELECT item_id, list_filter(string_split_regex(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^0-9a-z\x{80}-\x{10FFFF}]+'), lambda x: x <> '') AS w FROM benchmark),
+asked AS (SELECT DISTINCT item_id, least(13, len(w)) AS n, array_to_string(list_slice(w, k, k + 12), ' ') AS win FROM i, unnest(generate_series(1, greatest(1, len(w) - 12))) t(k) WHERE len(w) > 0),
+held AS (SELECT doc_id, k, n, array_to_string(list_slice(w, k, k + n - 1), ' ') AS win FROM d, (SELECT DISTINCT n FROM asked) s, unnest(generate_series(1, len(w) - n + 1)) t(k)),
+hits AS (SELECT doc_id, k, h.n, item_id FROM held h JOIN asked a ON h.n = a.n AND h.win = a.win),
+covered AS (SELECT doc_id, count(DISTINCT p) AS n_hit FROM hits, unnest(generate_series(k, k + n - 1)) t(p) GROUP BY 1),
+named AS (SELECT doc_id, count(*) AS n_items, string_agg(item, ',' ORDER BY item) AS items FROM (SELECT DISTINCT doc_id, cast(item_id AS varchar) AS item FROM hits) GROUP BY 1)
+SELECT d.doc_id, cast(len(w) AS bigint) AS n_words, coalesce(n_hit, 0) AS n_hit, coalesce(n_items, 0) AS n_items, sha256(coalesce(items, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AND 20 * coalesce(n_hit, 0) >= len(w) AS contaminated
+FROM d LEFT JOIN covered USING (doc_id) LEFT JOIN named USING (doc_id)
+"""
+
 ORACLE_SQL: dict[str, str] = {
+    "op6_substring_dedup": SUBSTRING_SQL,
+    "op9_decontamination": BENCHMARK_SQL,
     "op4_url_filter": URL_SQL.format(globs=", ".join(f"('{r.name}', '{r.verdict}', '{r.glob.replace('*', '%')}')" for r in urls.PATTERNS)),
 }

@@ -72,6 +72,14 @@ def test_profiles_without_class_pass(spark):
     assert [r.offset_m for r in own] == [-5.0]
 
 
+def test_histograms_separate_like_rows(spark):
+    d = workloads.close(spark, SF)
+    classes = d.select("road_id").distinct().withColumn("class_no", F.lit(1))
+    ids = lambda df: {(r.road_id, r.prof_no, r.pid) for r in df.collect()}
+    exact, binned = ids(fcm.separate(d, classes)), ids(fcm.separate(d, classes, bin_m=0.1))
+    assert len(exact ^ binned) < 0.02 * len(exact)
+
+
 def test_guard_and_vote(spark):
     df = fcm.select_cluster(fcm.fit_profiles(crossings(spark, [(0, 50), (0.1, 50)])).withColumn("class_no", F.lit(1)))
     assert [r.u_own for r in fcm.separable(df, min_sep_m=1.0).collect()] == [1.0, 1.0]

@@ -87,10 +87,11 @@ def matched(roads: DataFrame, links: DataFrame, laid: DataFrame, cfg: Matching =
 
 def own_crossings(roads: DataFrame, links: DataFrame, laid: DataFrame, matching: Matching = Matching(), clustering: Clustering = Clustering(), separate: bool = True) -> DataFrame:
     """Matched crossings, with close roads' traces told apart."""
-    found = matched(roads, links, laid, matching)
     if not separate:
-        return found.withColumn("u_own", F.lit(1.0))
-    return fcm.separate(found, neighbours.classify(neighbours.find(roads, laid)), clustering)
+        return matched(roads, links, laid, matching).withColumn("u_own", F.lit(1.0))
+    # the class rides on the profiles, so that crossings need not be shuffled by road to get it
+    classed = laid.join(neighbours.classify(neighbours.find(roads, laid)).select("road_id", "class_no"), "road_id", "left")
+    return fcm.separate(matched(roads, links, classed, matching), cfg=clustering)
 
 
 def refine(roads: DataFrame, fixes: DataFrame | None = None, matching: Matching = Matching(), clustering: Clustering = Clustering(), trimming: Trimming = Trimming(), cleaning: Cleaning = Cleaning(), separate: bool = True, links: DataFrame | None = None) -> DataFrame:

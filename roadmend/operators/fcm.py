@@ -257,13 +257,14 @@ def separable(df: DataFrame, min_sep_m: float = 0.0, min_points: int = 0) -> Dat
     return df.withColumn("u_own", F.when((F.col("c_end") - F.col("c_start") >= min_sep_m) & (n >= min_points), F.col("u_own")).otherwise(1.0))
 
 
-def separate(crossings: DataFrame, classes: DataFrame, cfg: Clustering = Clustering(), rounds: int = 25, features: str = "offset+speed", bin_m: float | None = None, bin_kmh: float = 1.0) -> DataFrame:
-    """Crossings of roads with a class are clustered profile by profile and the road's own kept; all others pass.
+def separate(crossings: DataFrame, classes: DataFrame | None = None, cfg: Clustering = Clustering(), rounds: int = 25, features: str = "offset+speed", bin_m: float | None = None, bin_kmh: float = 1.0) -> DataFrame:
+    """Crossings of roads with a class are clustered profile by profile and the road's own kept; all others pass. Without ``classes`` the crossings
+    carry class_no already, which spares them a join.
 
     With ``bin_m`` a profile's histogram is clustered instead of its rows and each crossing takes the membership of its cell: no task holds more than a
     profile's cells, however many traces cross it, and the answer is right to a cell.
     """
-    flagged = crossings.join(classes.select("road_id", "class_no"), "road_id", "left")
+    flagged = crossings if classes is None else crossings.join(classes.select("road_id", "class_no"), "road_id", "left")
     if bin_m is None:
         fitted = fit_profiles(flagged, features=features, rounds=rounds, weight=cfg.speed_weight, init=cfg.init, only="class_no")
     else:

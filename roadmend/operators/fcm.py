@@ -181,8 +181,10 @@ def memberships(x: np.ndarray, centres: np.ndarray, m: float = 2.0) -> np.ndarra
     """u[point, cluster]; a point on a centre belongs to it wholly, to several equally."""
     d = ((x[:, None, :] - centres[None, :, :]) ** 2).sum(axis=2)
     on = d == 0
-    with np.errstate(divide="ignore", invalid="ignore"):
-        inv = d ** (-1.0 / (m - 1.0))
+    # as parts of the least distance, so that no power overflows
+    low = d.min(axis=1, keepdims=True)
+    with np.errstate(over="ignore", invalid="ignore"):
+        inv = (np.where(on, 1.0, d) / np.where(low > 0, low, 1.0)) ** (-1.0 / (m - 1.0))
         u = inv / inv.sum(axis=1, keepdims=True)
     some = on.any(axis=1)
     u[some] = on[some] / on[some].sum(axis=1, keepdims=True)

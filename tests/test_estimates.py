@@ -14,7 +14,7 @@ from roadmend.sources import fixtures
 SF = f"{DATA}/sf0.001"
 
 
-@settings(max_examples=60, deadline=None)
+@settings(max_examples=60, deadline=None, derandomize=True)
 @given(st.lists(st.floats(-15, 15), min_size=2, max_size=40), st.sampled_from([1.5, 2.0, 3.0]), st.integers(2, 3))
 def test_memberships_sum_to_one_and_the_objective_falls(values, m, c):
     x = np.array(sorted(values))[:, None]

@@ -4,7 +4,8 @@ The page is read as a stream of tags. Each text node belongs to its root-to-leaf
 doesn't count, so a link or a bold run stays in its paragraph). For each path the characters, the characters in links and
 the punctuation of its nodes are summed; the text ratio is characters per node outside links, the punctuation ratio is
 marks per node. Each ratio of a node's path is smoothed over the neighbouring nodes and the two are multiplied. A path is content when its
-fused ratio reaches a part of the page's mean; what lies under an ``article`` or ``main`` container is content whatever its ratio, if there is one.
+fused ratio, times ``RAISE`` under an ``article`` or ``main`` container, reaches a part of the page's mean. Headings are short and
+unpunctuated: one that begins a section goes with the first text of the section, any other by its ratio.
 Menus, headers, footers, sidebars, notices, adverts, forms, scripts, styles, templates and reader comments never are: their tags, roles and class words are fixed below.
 
 Null and empty pages give an empty text. Unclosed tags close with their parent, a new paragraph or list item closes the
@@ -37,13 +38,16 @@ BOILER = frozenset("ad ads advert adverts advertisement advertising banner spons
 ANYWHERE = frozenset("comment comments commentlist disqus sidebar cookie cookies advert adverts advertisement sponsored newsletter navbar navigation breadcrumb breadcrumbs footer masthead".split())
 DENIED = frozenset("no has with without".split())
 ROOTS = frozenset(["article", "main"])
+HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
+#: Wrappers of headings, which aren't the sections that the headings begin.
+WRAPPERS = frozenset(["header", "hgroup"])
 MARKS = frozenset(".,;:!?…。、，；：！？«»\"'()")
 SPACES = re.compile(r"\s+")
 TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*>?|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>", re.S)
 NAMED = re.compile(r"\b(?:class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
 PART = re.compile(r"[a-z]+")
-#: Part of the page's mean fused ratio that makes a path content, and how far each ratio is smoothed.
-THRESHOLD, REACH = 0.25, 1
+#: Part of the page's mean fused ratio that makes a path content, how far each ratio is smoothed, and what a container multiplies a path's ratio by.
+THRESHOLD, REACH, RAISE = 0.25, 1, 2.0
 
 
 @dataclass
@@ -143,6 +147,27 @@ def smooth(x: np.ndarray, reach: int) -> np.ndarray:
     return np.convolve(np.pad(x, reach), window, "valid") / np.convolve(np.pad(np.ones(len(x)), reach), window, "valid")
 
 
+def section(path: tuple[str, ...]) -> tuple[str, ...] | None:
+    """The path of the section that a heading begins; None for other paths."""
+    at = next((i for i, t in enumerate(path) if t in HEADINGS), None)
+    while at and path[at - 1] in WRAPPERS:
+        at -= 1
+    return None if at is None else path[:at]
+
+
+def chosen(found: list[Block], content: set[tuple[str, ...]]) -> list[bool]:
+    """Whether each block is content: by its path, or for a heading by the first text of its section, if it has one."""
+    out: list[bool] = []
+    text: Block | None = None
+    for b in reversed(found):
+        under = section(b.path)
+        if under is None:
+            text = b
+        follows = under is not None and text is not None and text.path[: len(under)] == under
+        out.append((text if follows else b).path in content)
+    return out[::-1]
+
+
 def extract(page: str | None) -> str:
     """The blocks that are content, joined by line feeds."""
     found = blocks(page or "")
@@ -164,9 +189,9 @@ def extract(page: str | None) -> str:
     for b, f in zip(found, fused, strict=True):
         held.setdefault(b.path, []).append(float(f))
     least = THRESHOLD * float(fused.mean())
-    content = {p for p, f in held.items() if sum(f) / len(f) >= least and sums[p][0] > 0}
-    inside = any(b.in_root for b in found)
-    return "\n".join(t for b, t in zip(found, texts, strict=True) if (b.in_root if inside else b.path in content))
+    raised = {b.path for b in found if b.in_root}
+    content = {p for p, f in held.items() if sum(f) / len(f) * (RAISE if p in raised else 1) >= least and sums[p][0] > 0}
+    return "\n".join(t for t, c in zip(texts, chosen(found, content), strict=True) if c)
 
 
 def main_text(pages: DataFrame, *, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:

@@ -351,6 +351,19 @@ def test_names_of_parts_beside_the_article(name, gone):
     assert ("Inner" not in mainhtml.extract(page)) is gone
 
 
+@pytest.mark.parametrize("tag", ["article", "main", "section", "div"])
+def test_ratios_decide_with_and_without_a_container(tag):
+    """Headings stay without a container; texts above and below it stay; a list of short bare items in it goes."""
+    more = "Above the rest, an introduction of some length; it says, in brief, what the article is about."
+    items = "".join(f"<li>Item {i}</li>" for i in range(8))
+    body = f"<div><h2>Before</h2><section><p>{more}</p></section></div><{tag}><header><h1>{PARTS[0]}</h1></header>" + "".join(f"<p>{p}</p>" for p in PARTS[1:]) + f"<h2>Tools</h2><ul>{items}</ul></{tag}><section><p>{more}</p></section>"
+    want = [re.sub(r"\s+", " ", html.unescape(re.sub(r"<[^>]+>", "", p))).strip() for p in PARTS]
+    got = mainhtml.extract(PAGE.format(article=body)).split("\n")
+    assert got == ["Before", more, *(want if tag in ("article", "main") else want[1:]), more]
+    plain = f"<{tag}><h1>{PARTS[0]}</h1>" + "".join(f"<p>{p}</p>" for p in PARTS[1:]) + f"</{tag}>"
+    assert mainhtml.extract(PAGE.format(article=plain)).split("\n") == want
+
+
 def test_main_text_of_all_pages(spark):
     for r in spark.read.parquet(f"{SF2}/pages.parquet").join(mainhtml.main_text(spark.read.parquet(f"{SF2}/pages.parquet")).select("page_id", "text", "n_chars"), "page_id").collect():
         inner = re.search(r"<article>(.*?)(</article>|\Z)", r.html, re.S)[1]

@@ -4,10 +4,11 @@ Base spans come from four patterns. Spark gives matches without places, so a tex
 pattern, and the running lengths of the pieces and matches are the places. The patterns below match what the plain ones do, but
 possessively and only from the start of a run of characters (or right after the last match), so a run of any length is read once.
 
-Information-theoretic part: an accepted value is a protected entity. Over the whole corpus, n(e) documents hold the entity, n(t) the term and n(t,e) the term
-within ``CONTEXT`` code points of the entity. The term discloses the entity when their pointwise mutual information log2(N n(t,e) / (n(t) n(e)))
-reaches ``ALPHA`` times the entity's information log2(N / n(e)), with at least ``SUPPORT`` documents to show for it; its mentions
-beside the entity become spans of kind ``term``. ``sanitised`` replaces values by their kind and removes disclosing terms.
+Information-theoretic part: an accepted value is a protected entity, and a term is a run of letters outside e-mail addresses. Over the whole
+corpus, n(e) documents hold the entity, n(t) the term and n(t,e) both, wherever they stand in the text. The term discloses the entity when their
+smoothed pointwise mutual information log2(N n(t,e) / ((n(t) + SMOOTH) (n(e) + SMOOTH))) reaches ``ALPHA`` times the entity's
+information log2(N / (n(e) + SMOOTH)); one document can be enough. Every mention of a disclosing term, in whichever document, becomes
+a span of kind ``term``. ``sanitised`` replaces values by their kind and removes disclosing terms.
 
 Null texts are empty and have no spans. Rows that repeat get equal results and each counts as a document. An empty table gives an empty result.
 """
@@ -19,7 +20,9 @@ from pyspark.sql import functions as F
 
 from roadmend.llm.common import settle
 
-CONTEXT, ALPHA, SUPPORT, LETTERS = 80, 0.8, 3, 3
+ALPHA, SMOOTH, LETTERS = 0.8, 0.5, 3
+#: Common terms that disclose nothing, known to all tasks so that they needn't be joined.
+COMMON = 10_000
 KINDS = ["email", "ip", "card", "phone", "term"]
 #: Patterns of the four kinds, and a cheap test that a text must pass to be searched for the kind.
 PATTERNS = {
@@ -72,7 +75,7 @@ def keyed(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
 
 
 def places(own: DataFrame, kind: str) -> DataFrame:
-    """Accepted matches of one kind with their places and contexts; running lengths are summed inside the row."""
+    """Accepted matches of one kind with their places; running lengths are summed inside the row."""
     pattern, test = PATTERNS[kind]
     gaps, hits = F.split("text", pattern, -1), F.regexp_extract_all("text", F.lit(pattern), F.lit(0))
     some = own.where(F.col("text").rlike(test)).withColumns({"gaps": F.transform(gaps, F.length), "hits": hits}).where(F.size("hits") > 0)
@@ -85,39 +88,53 @@ def places(own: DataFrame, kind: str) -> DataFrame:
     rows = some.select("key", "crc", "text", F.inline(F.arrays_zip(ends.alias("start"), F.col("hits").alias("match"))))
     rows = rows.where(accepted(F.lit(kind), F.col("match"))).withColumn("end", F.col("start") + F.length("match"))
     value = lower(F.col("match")) if kind == "email" else F.col("match") if kind == "ip" else digits(F.col("match"))
-    first = F.greatest(F.col("start") - CONTEXT, F.lit(0))
-    left = F.substring("text", first + 1, F.col("start") - first)
-    right = F.substring("text", F.col("end") + 1, F.lit(CONTEXT))
-    # a run of letters that the context's border may cut is left out
-    left = F.when(first > 0, F.regexp_replace(left, r"^\p{L}+", "")).otherwise(left)
-    right = F.when(F.length(right) == CONTEXT, F.regexp_replace(right, r"\p{L}+$", "")).otherwise(right)
-    return rows.select("key", "crc", F.lit(kind).alias("kind"), "start", "end", F.concat(F.lit(f"{kind}:"), value).alias("value"), left.alias("left"), right.alias("right"))
+    return rows.select("key", "crc", F.lit(kind).alias("kind"), "start", "end", F.concat(F.lit(f"{kind}:"), value).alias("value"))
 
 
-def terms(text: Column, first: Column) -> Column:
-    """Runs of letters of a short context, with their places; ``first`` is where the context begins."""
-    gaps, runs = F.transform(F.split(text, r"\p{L}+", -1), F.length), F.regexp_extract_all(text, F.lit(r"\p{L}+"), F.lit(0))
-    start = lambda i: first + F.aggregate(F.slice(gaps, 1, i + 1), F.lit(0), lambda s, x: s + x) + F.aggregate(F.slice(runs, 1, i), F.lit(0), lambda s, x: s + F.length(x))
-    return F.transform(runs, lambda x, i: F.struct(lower(x).alias("term"), start(i).alias("start"), (start(i) + F.length(x)).alias("end")))
+def terms(text: Column) -> Column:
+    """The distinct terms of a text. Only addresses hold letters, so other values need no mask."""
+    pattern, test = PATTERNS["email"]
+    bare = F.when(text.rlike(test), F.regexp_replace(text, pattern, " ")).otherwise(text)
+    return F.array_distinct(F.filter(F.split(lower(bare), r"\P{L}+"), lambda x: F.length(x) >= LETTERS))
+
+
+def mentions(texts: DataFrame) -> DataFrame:
+    """(key, crc, start, end) wherever one of ``told``, a text's disclosing terms, stands in it."""
+    address = PATTERNS["email"][0]
+    # addresses are matched first, so that no term is found in one; a term ends where a run of letters or the part before an address does
+    pattern = F.concat(F.lit(address + r"|(?:(?<!\p{L})|\G)(?i:"), F.array_join("told", "|"), F.lit(r")(?:(?!\p{L})|(?=" + address + "))"))
+    some = texts.withColumn("pattern", pattern)
+    some = some.withColumns({"gaps": F.transform(F.split("text", F.col("pattern"), -1), F.length), "hits": F.regexp_extract_all("text", F.col("pattern"), F.lit(0))}).where(F.size("hits") > 0)
+    none = F.struct(F.lit(0).alias("at"), F.array().cast("array<int>").alias("all"))
+    ends = F.aggregate(
+        F.sequence(F.lit(1), F.size("hits")), none,
+        lambda s, i: F.struct((s["at"] + F.element_at("gaps", i) + F.length(F.element_at("hits", i))).alias("at"), F.concat(s["all"], F.array(s["at"] + F.element_at("gaps", i))).alias("all")),
+        lambda s: s["all"],
+    )
+    rows = some.select("key", "crc", F.inline(F.arrays_zip(ends.alias("start"), F.col("hits").alias("match"))))
+    return rows.where(~F.contains("match", F.lit("@"))).select("key", "crc", "start", (F.col("start") + F.length("match")).alias("end"))
 
 
 def disclosing(own: DataFrame, spans: DataFrame) -> DataFrame:
-    """(key, crc, start, end) of the terms that disclose an entity beside them."""
+    """(key, crc, start, end) of all mentions of terms that disclose an entity."""
     total = own.count()
-    here = spans.withColumn("near", F.concat(terms(F.col("left"), F.col("start") - F.length("left")), terms(F.col("right"), F.col("end"))))
-    # the mentions of each distinct row stand for as many documents as the row has
-    near = here.select("key", "crc", "value", F.inline("near")).where(F.length("term") >= LETTERS)
-    times = own.groupBy("key", "crc").agg(F.count("*").alias("copies"))
-    holds = spans.select("key", "crc", "value").distinct().join(times, ["key", "crc"])
-    n_e = holds.groupBy("value").agg(F.sum("copies").alias("n_e")).where(F.col("n_e") >= SUPPORT)
-    pairs = near.select("key", "crc", "value", "term").distinct().join(holds, ["key", "crc", "value"])
-    n_te = pairs.groupBy("value", "term").agg(F.sum("copies").alias("n_te")).where(F.col("n_te") >= SUPPORT)
-    each = F.explode(F.array_distinct(F.filter(F.split(lower(F.col("text")), r"\P{L}+"), lambda x: F.length(x) >= LETTERS)))
-    n_t = own.select(each.alias("term")).groupBy("term").agg(F.count("*").alias("n_t"))
+    holds = spans.select("key", "crc", "value").distinct()
+    # the documents that can hold a value; the join keeps those that do
+    able = own.where(F.col("text").rlike(PATTERNS["email"][1]) | F.col("text").rlike(PATTERNS["ip"][1]) | F.col("text").rlike(r"[0-9](?:[^0-9\p{L}]*+[0-9]){8}")).select("key", "crc", terms(F.col("text")).alias("terms"))
+    # each row counts as a document, repeats too
+    pairs = settle(able.join(holds, ["key", "crc"]), "entities")
+    n_e = pairs.groupBy("value").agg(F.count("*").alias("n_e")).where(F.col("n_e") < total)
+    n_te = pairs.select("value", F.explode("terms").alias("term")).groupBy("value", "term").agg(F.count("*").alias("n_te"))
+    each = own.select("key", F.explode(terms(F.col("text"))).alias("term"))
+    n_t = settle(each.groupBy("term").agg(F.count("*").alias("n_t")), "terms")
     rated = n_te.join(n_e, "value").join(n_t, "term")
-    pmi = F.log2(F.lit(float(total)) * F.col("n_te") / (F.col("n_t") * F.col("n_e")))
-    told = rated.where((F.col("n_e") < total) & (pmi >= ALPHA * F.log2(F.lit(float(total)) / F.col("n_e")))).select("value", "term")
-    return near.join(told, ["value", "term"]).select("key", "crc", "start", "end").distinct()
+    info = F.log2(F.lit(float(total)) / (F.col("n_e") + SMOOTH))
+    pmi = F.log2(F.lit(float(total)) * F.col("n_te") / ((F.col("n_t") + SMOOTH) * (F.col("n_e") + SMOOTH)))
+    told = settle(rated.where(pmi >= ALPHA * info).select("term").distinct(), "told")
+    # the commonest of the other terms needn't travel; documents that share a key by chance only get more terms to look for
+    common = settle(n_t.join(told, "term", "left_anti").orderBy(F.desc("n_t"), "term").limit(COMMON).select("term"), "common")
+    marked = settle(each.join(F.broadcast(common), "term", "left_anti").join(told, "term").groupBy("key").agg(F.collect_set("term").alias("told")), "marked")
+    return mentions(own.select("key", "crc", "text").join(marked, "key")).distinct()
 
 
 def find(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -193,6 +193,22 @@ def test_terms_that_tell_are_found_and_taken_out(spark):
     assert all("zorblax" not in r.text and "zed@" not in r.text and "<email>" in r.text for r in clean) and len(clean) == 5
 
 
+def test_terms_tell_of_values_that_stand_in_one_document(spark):
+    """One address in one document; the names stand far from it, one in another document too, one right before it."""
+    rng = random.Random(7)
+    common = [f"{rng.choice('bcdfgh')}{rng.choice('aeiou')}{rng.choice('lmnr')}" for _ in range(60)]
+    fill = lambda k: " ".join(rng.choices(common, k=k))
+    own = [(0, f"Zorblax {fill(60)} garcíqa@zorb.org {fill(60)} zorblax, QUIMBY ZORBLAXIAN", "en", "s", 0), (1, f"{fill(20)} quimby {fill(5)} zorblaxia Quimby", "en", "s", 0)]
+    own += [(10 + i, fill(30), "en", "s", 0) for i in range(400)]
+    df = spark.createDataFrame(own, DOCS)
+    text = {r.doc_id: r.text for r in df.collect()}
+    got = {r.doc_id: [tuple(map(int, s.split(":")[1:])) for s in r.spans.split(",") if s.startswith("term")] for r in pii.digest(pii.find(df)).collect()}
+    words = {d: [text[d][a:b] for a, b in v] for d, v in got.items() if v}
+    assert words == {0: ["Zorblax", "garcí", "zorblax", "QUIMBY", "ZORBLAXIAN"], 1: ["quimby", "Quimby"]}
+    clean = {r.doc_id: r.text for r in pii.sanitised(df).collect()}
+    assert all(x not in clean[0].lower() for x in ("zorb", "quimby", "garc", "@")) and "quimby" not in clean[1].lower() and "zorblaxia" in clean[1]
+
+
 # 4
 
 

@@ -4,10 +4,19 @@ Base spans come from four patterns. Spark gives matches without places, so a tex
 pattern, and the running lengths of the pieces and matches are the places. The patterns below match what the plain ones do, but
 possessively and only from the start of a run of characters (or right after the last match), so a run of any length is read once.
 
-Information-theoretic part: an accepted value is a protected entity, and a term is a run of letters outside e-mail addresses. Over the whole
-corpus, n(e) documents hold the entity, n(t) the term and n(t,e) both, wherever they stand in the text. The term discloses the entity when their
-smoothed pointwise mutual information log2(N n(t,e) / ((n(t) + SMOOTH) (n(e) + SMOOTH))) reaches ``ALPHA`` times the entity's
-information log2(N / (n(e) + SMOOTH)); one document can be enough. Every mention of a disclosing term, in whichever document, becomes
+Information-theoretic part: an accepted value is a protected entity, and so is what it has in common with others of its kind (a mail
+domain, the beginning of a number), since single values are rare. A term is a run of letters outside e-mail addresses. Over the whole corpus n(e)
+documents hold the entity, n(t) the term and n(t,e) both, wherever they stand in the text. The term discloses the entity when
+
+- their smoothed pointwise mutual information log2(N n(t,e) / ((n(t) + SMOOTH) (n(e) + SMOOTH))) reaches ``ALPHA`` times the entity's information
+  log2(N / (n(e) + SMOOTH)), and
+- chance can't explain it. Each document holds some of the corpus's rare words, so a rare word beside a value says nothing as such. A
+  term falls k times on an entity's documents by chance with a probability of at most (2.718 n(t) q / k)^k, where q is these documents' part of
+  all terms in all documents. The bits of that must exceed the bits that it takes to single out a term among those that are as frequent (to a
+  power of two), and an entity among all, by ``MARGIN``: over the whole corpus fewer than one such pair is expected by chance. k counts sightings in different settings
+  (the ``SETTING`` code points before the value), so that copies of one passage are one sighting.
+
+There is no least number of documents: one is enough where rare words are few. Every mention of a disclosing term, in whichever document, becomes
 a span of kind ``term``. ``sanitised`` replaces values by their kind and removes disclosing terms.
 
 Null texts are empty and have no spans. Rows that repeat get equal results and each counts as a document. An empty table gives an empty result.
@@ -15,14 +24,16 @@ Null texts are empty and have no spans. Rows that repeat get equal results and e
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from roadmend.llm.common import settle
 
-ALPHA, SMOOTH, LETTERS = 0.8, 0.5, 3
-#: Common terms that disclose nothing, known to all tasks so that they needn't be joined.
-COMMON = 10_000
+ALPHA, SMOOTH, MARGIN, LETTERS, SETTING = 0.8, 0.5, 1.0, 3, 24
+#: Bits of the field that tells most terms which disclose nothing; bits that collide cost travel, never results.
+FIELD = 1 << 20
 KINDS = ["email", "ip", "card", "phone", "term"]
 #: Patterns of the four kinds, and a cheap test that a text must pass to be searched for the kind.
 PATTERNS = {
@@ -74,21 +85,37 @@ def keyed(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return docs.select(F.col(id_col).alias("id"), text.alias("text"), F.xxhash64(F.col(id_col), text).alias("key"), F.crc32(text).alias("crc"))
 
 
+def starts(gaps: str, hits: str) -> Column:
+    """Where each match begins, from the lengths of the pieces between matches and the matches; summed inside the row."""
+    none = F.struct(F.lit(0).alias("at"), F.array().cast("array<int>").alias("all"))
+
+    def step(s: Column, i: Column) -> Column:
+        begin = s["at"] + F.element_at(gaps, i)
+        return F.struct((begin + F.length(F.element_at(hits, i))).alias("at"), F.concat(s["all"], F.array(begin)).alias("all"))
+
+    return F.aggregate(F.sequence(F.lit(1), F.size(hits)), none, step, lambda s: s["all"])
+
+
 def places(own: DataFrame, kind: str) -> DataFrame:
-    """Accepted matches of one kind with their places; running lengths are summed inside the row."""
+    """Accepted matches of one kind with their places, the entity's value and the hash of its setting."""
     pattern, test = PATTERNS[kind]
     gaps, hits = F.split("text", pattern, -1), F.regexp_extract_all("text", F.lit(pattern), F.lit(0))
     some = own.where(F.col("text").rlike(test)).withColumns({"gaps": F.transform(gaps, F.length), "hits": hits}).where(F.size("hits") > 0)
-    step = F.struct(F.lit(0).alias("at"), F.array().cast("array<int>").alias("all"))
-    ends = F.aggregate(
-        F.sequence(F.lit(1), F.size("hits")), step,
-        lambda s, i: F.struct((s["at"] + F.element_at("gaps", i) + F.length(F.element_at("hits", i))).alias("at"), F.concat(s["all"], F.array(s["at"] + F.element_at("gaps", i))).alias("all")),
-        lambda s: s["all"],
-    )
-    rows = some.select("key", "crc", "text", F.inline(F.arrays_zip(ends.alias("start"), F.col("hits").alias("match"))))
+    rows = some.select("key", "crc", "text", F.inline(F.arrays_zip(starts("gaps", "hits").alias("start"), F.col("hits").alias("match"))))
     rows = rows.where(accepted(F.lit(kind), F.col("match"))).withColumn("end", F.col("start") + F.length("match"))
     value = lower(F.col("match")) if kind == "email" else F.col("match") if kind == "ip" else digits(F.col("match"))
-    return rows.select("key", "crc", F.lit(kind).alias("kind"), "start", "end", F.concat(F.lit(f"{kind}:"), value).alias("value"))
+    from_ = F.greatest(F.col("start") - SETTING, F.lit(0))
+    setting = F.xxhash64(F.substring("text", from_ + 1, F.col("start") - from_))
+    return rows.select("key", "crc", F.lit(kind).alias("kind"), "start", "end", F.concat(F.lit(f"{kind}:"), value).alias("value"), setting.alias("setting"))
+
+
+def pool(value: Column) -> Column:
+    """What an entity has in common with others: the domain of an address, the first two parts of an ip, the first six digits of a number."""
+    return (
+        F.when(F.startswith(value, F.lit("email:")), F.concat(F.lit("domain:"), F.substring_index(value, "@", -1)))
+        .when(F.startswith(value, F.lit("ip:")), F.concat(F.lit("net-"), F.substring_index(value, ".", 2)))
+        .otherwise(F.concat(F.lit("first-"), F.regexp_extract(value, "^[a-z]+:[0-9]{1,6}", 0)))
+    )
 
 
 def terms(text: Column) -> Column:
@@ -105,35 +132,49 @@ def mentions(texts: DataFrame) -> DataFrame:
     pattern = F.concat(F.lit(address + r"|(?:(?<!\p{L})|\G)(?i:"), F.array_join("told", "|"), F.lit(r")(?:(?!\p{L})|(?=" + address + "))"))
     some = texts.withColumn("pattern", pattern)
     some = some.withColumns({"gaps": F.transform(F.split("text", F.col("pattern"), -1), F.length), "hits": F.regexp_extract_all("text", F.col("pattern"), F.lit(0))}).where(F.size("hits") > 0)
-    none = F.struct(F.lit(0).alias("at"), F.array().cast("array<int>").alias("all"))
-    ends = F.aggregate(
-        F.sequence(F.lit(1), F.size("hits")), none,
-        lambda s, i: F.struct((s["at"] + F.element_at("gaps", i) + F.length(F.element_at("hits", i))).alias("at"), F.concat(s["all"], F.array(s["at"] + F.element_at("gaps", i))).alias("all")),
-        lambda s: s["all"],
-    )
-    rows = some.select("key", "crc", F.inline(F.arrays_zip(ends.alias("start"), F.col("hits").alias("match"))))
+    rows = some.select("key", "crc", F.inline(F.arrays_zip(starts("gaps", "hits").alias("start"), F.col("hits").alias("match"))))
     return rows.where(~F.contains("match", F.lit("@"))).select("key", "crc", "start", (F.col("start") + F.length("match")).alias("end"))
 
 
-def disclosing(own: DataFrame, spans: DataFrame) -> DataFrame:
-    """(key, crc, start, end) of all mentions of terms that disclose an entity."""
-    total = own.count()
-    holds = spans.select("key", "crc", "value").distinct()
+def rated(own: DataFrame, spans: DataFrame) -> DataFrame:
+    """(entity, term, n_te, k, n_e, n_t, pmi, info, chance) of every term that stands in a document with an entity; ``chance`` is the base-two logarithm of
+    the pairs that chance would be expected to make at least so strong. Needs one row per term of the corpus in a shuffle, and little else."""
+    each = own.select(F.explode(terms(F.col("text"))).alias("term"))
+    n_t = settle(each.groupBy("term").agg(F.count("*").alias("n_t")), "terms")
+    totals = n_t.agg(F.sum("n_t")).first()[0] or 0
+    rows = own.count()
+    entities = F.explode(F.array_distinct(F.array(F.col("value"), pool(F.col("value")))))
+    holds = spans.select("key", "crc", "setting", entities.alias("entity")).groupBy("key", "crc", "entity").agg(F.min("setting").alias("setting"))
     # the documents that can hold a value; the join keeps those that do
-    able = own.where(F.col("text").rlike(PATTERNS["email"][1]) | F.col("text").rlike(PATTERNS["ip"][1]) | F.col("text").rlike(r"[0-9](?:[^0-9\p{L}]*+[0-9]){8}")).select("key", "crc", terms(F.col("text")).alias("terms"))
+    can = F.col("text").rlike(PATTERNS["email"][1]) | F.col("text").rlike(PATTERNS["ip"][1]) | F.col("text").rlike(r"[0-9](?:[^0-9\p{L}]*+[0-9]){8}")
+    able = own.where(can).select("key", "crc", terms(F.col("text")).alias("terms"))
     # each row counts as a document, repeats too
     pairs = settle(able.join(holds, ["key", "crc"]), "entities")
-    n_e = pairs.groupBy("value").agg(F.count("*").alias("n_e")).where(F.col("n_e") < total)
-    n_te = pairs.select("value", F.explode("terms").alias("term")).groupBy("value", "term").agg(F.count("*").alias("n_te"))
+    n_e = pairs.groupBy("entity").agg(F.count("*").alias("n_e"), F.sum(F.size("terms")).alias("held")).where(F.col("n_e") < rows)
+    kinds = max(1, n_e.count())
+    met = pairs.select("entity", "setting", F.explode("terms").alias("term")).groupBy("entity", "term", "setting").agg(F.count("*").alias("n"))
+    n_te = met.groupBy("entity", "term").agg(F.sum("n").alias("n_te"), F.count("*").alias("k"))
+    size = F.floor(F.log2("n_t")).cast("int")
+    # a row for each power of two
+    alike = n_t.groupBy(size.alias("size")).agg(F.count("*").alias("alike"))
+    info = F.log2(F.lit(float(rows)) / (F.col("n_e") + SMOOTH))
+    pmi = F.log2(F.lit(float(rows)) * F.col("n_te") / ((F.col("n_t") + SMOOTH) * (F.col("n_e") + SMOOTH)))
+    by_chance = F.col("k") * (F.log2(F.col("n_t") * F.col("held") / (F.lit(float(totals or 1)) * F.col("k"))) + F.lit(math.log2(math.e)))
+    out = n_te.join(n_e, "entity").join(n_t, "term").withColumns({"pmi": pmi, "info": info, "size": size})
+    return out.join(F.broadcast(alike), "size").withColumn("chance", by_chance + F.log2("alike") + F.lit(math.log2(kinds))).drop("size", "alike", "held")
+
+
+def disclosing(own: DataFrame, spans: DataFrame) -> DataFrame:
+    """(key, crc, start, end) of all mentions of terms that disclose an entity."""
+    told = rated(own, spans).where((F.col("pmi") >= ALPHA * F.col("info")) & (F.col("chance") <= -MARGIN))
+    told = settle(told.select("term").distinct(), "told")
+    slot = F.pmod(F.xxhash64("term"), F.lit(FIELD))
+    cells = told.groupBy(F.shiftright(slot, 6).alias("id")).agg(F.bit_or(F.expr(f"shiftleft(1L, cast(pmod(xxhash64(term), {FIELD}L) & 63 as int))")).alias("bits"))
+    every = own.sparkSession.range(FIELD // 64).join(cells, "id", "left").select("id", F.coalesce("bits", F.lit(0)).cast("long").alias("bits"))
+    field = every.agg(F.transform(F.array_sort(F.collect_list(F.struct("id", "bits"))), lambda c: c["bits"]).alias("field"))
     each = own.select("key", F.explode(terms(F.col("text"))).alias("term"))
-    n_t = settle(each.groupBy("term").agg(F.count("*").alias("n_t")), "terms")
-    rated = n_te.join(n_e, "value").join(n_t, "term")
-    info = F.log2(F.lit(float(total)) / (F.col("n_e") + SMOOTH))
-    pmi = F.log2(F.lit(float(total)) * F.col("n_te") / ((F.col("n_t") + SMOOTH) * (F.col("n_e") + SMOOTH)))
-    told = settle(rated.where(pmi >= ALPHA * info).select("term").distinct(), "told")
-    # the commonest of the other terms needn't travel; documents that share a key by chance only get more terms to look for
-    common = settle(n_t.join(told, "term", "left_anti").orderBy(F.desc("n_t"), "term").limit(COMMON).select("term"), "common")
-    marked = settle(each.join(F.broadcast(common), "term", "left_anti").join(told, "term").groupBy("key").agg(F.collect_set("term").alias("told")), "marked")
+    may = each.where(F.getbit(F.element_at(field.scalar(), (F.shiftright(slot, 6) + 1).cast("int")), slot.bitwiseAND(F.lit(63)).cast("int")) == 1)
+    marked = settle(may.join(told, "term").groupBy("key").agg(F.collect_set("term").alias("told")), "marked")
     return mentions(own.select("key", "crc", "text").join(marked, "key")).distinct()
 
 

@@ -209,6 +209,56 @@ def test_terms_tell_of_values_that_stand_in_one_document(spark):
     assert all(x not in clean[0].lower() for x in ("zorb", "quimby", "garc", "@")) and "quimby" not in clean[1].lower() and "zorblaxia" in clean[1]
 
 
+def told_terms(own):
+    """Disclosing terms by the estimate in plain Python, from (id, text) rows."""
+    found = [sorted((m.start(), m[0], k) for k, p in BASE.items() for m in re.finditer(p, t) if accepted(k, m[0])) for _, t in own]
+    sets = [{w for w in re.findall(r"[^\W\d_]+", re.sub(BASE["email"], " ", t).translate({c: c + 32 for c in range(65, 91)})) if len(w) >= 3} for _, t in own]
+    n_t = collections.Counter(w for s in sets for w in s)
+    alike = collections.Counter(int(math.log2(n)) for n in n_t.values())
+    sightings, held, n_e = collections.defaultdict(list), collections.Counter(), collections.Counter()
+    for d, spans in enumerate(found):
+        here = collections.defaultdict(set)
+        for at, match, kind in spans:
+            number = re.sub("[^0-9]", "", match)
+            value = match.translate({c: c + 32 for c in range(65, 91)}) if kind == "email" else match if kind == "ip" else number
+            wide = value.split("@")[-1] if kind == "email" else ".".join(value.split(".")[:2]) if kind == "ip" else number[:6]
+            for e in ((kind, value), ("wide", kind, wide)):
+                here[e].add(own[d][1][max(0, at - pii.SETTING) : at])
+        for e, settings in here.items():
+            n_e[e] += 1
+            held[e] += len(sets[d])
+            sightings[e].append((d, min(settings)))
+    total, rows, out = sum(n_t.values()), len(own), set()
+    for e, seen in sightings.items():
+        if n_e[e] == rows:
+            continue
+        for w in {w for d, _ in seen for w in sets[d]}:
+            both = [s for d, s in seen if w in sets[d]]
+            k, n = len(set(both)), len(both)
+            pmi = math.log2(rows * n / ((n_t[w] + pii.SMOOTH) * (n_e[e] + pii.SMOOTH)))
+            chance = k * (math.log2(n_t[w] * held[e] / (total * k)) + math.log2(math.e)) + math.log2(alike[int(math.log2(n_t[w]))]) + math.log2(len(n_e))
+            if pmi >= pii.ALPHA * math.log2(rows / (n_e[e] + pii.SMOOTH)) and chance <= -pii.MARGIN:
+                out.add(w)
+    return out
+
+
+def test_terms_equal_a_plain_estimate_and_planted_names_are_found(spark):
+    """Names planted beside values in five documents each, among the given documents: found all, with nothing else marked; the tables alone give none."""
+    rng = random.Random(11)
+    own = [[r.doc_id, (r.text or "")[:3000]] for r in docs(spark).orderBy("doc_id").collect()]
+    assert told_terms(own) == set()
+    names = {"".join(rng.choices("bcdfghklmnprstvw", k=9)): f"+1 (5{i}5) 555-01{i:02d}" for i in range(10, 22)}
+    for name, number in names.items():
+        for k in rng.sample(range(len(own)), 5):
+            line = own[k][1].split(" ")
+            line.insert(rng.randrange(len(line)), name.title())
+            own[k][1] = " ".join(line) + f" {rng.choice(['call', 'ring', 'dial'])} {rng.random():.3f} {number} now"
+    got = pii.find(spark.createDataFrame([(*r, None, None, None) for r in own], DOCS)).collect()
+    text = dict(own)
+    marked = {text[r.id][s.start : s.end].lower() for r in got for s in r.found if s.nth == 4}
+    assert marked == told_terms(own) == set(names)
+
+
 # 4
 
 

@@ -1,21 +1,27 @@
 """Main text of a page by tag-path ratios.
 
-The page is read as a stream of tags. Each text node belongs to its root-to-leaf path of block tags (inline formatting
+The page is read once, forward, as a stream of tags. Each text node belongs to its root-to-leaf path of block tags (inline formatting
 doesn't count, so a link or a bold run stays in its paragraph). For each path the characters, the characters in links and
-the punctuation of its nodes are summed; the text ratio is characters per node outside links, the punctuation ratio is
-marks per node. Each ratio of a node's path is smoothed over the neighbouring nodes and the two are multiplied. A path is content when its
-fused ratio, times ``RAISE`` under an ``article`` or ``main`` container, reaches a part of the page's mean. Headings are short and
-unpunctuated: one that begins a section goes with the first text of the section, any other by its ratio.
-Menus, headers, footers, sidebars, notices, adverts, forms, scripts, styles, templates and reader comments never are: their tags, roles and class words are fixed below.
+the punctuation of its nodes are summed; the text ratio is characters per node outside links, the punctuation ratio is one more than
+marks per node. Along the page each ratio is smoothed: a value below the median of three neighbours is raised to it, which fills dips and keeps the edges between
+article and the rest. The two are multiplied. A path is content when the mean of its fused ratio, times what its names speak for, reaches a part of the page's mean fused ratio.
+
+Names are features of that score and nothing else: a container (``article``, ``main``) multiplies it by ``RAISE``; each tag, class, id or role that
+tells a menu, header, footer, sidebar, notice, advert, form or reader comments multiplies it by ``BESIDE``. A path with text in links only has ratio zero,
+whatever its names. Scripts, styles, templates, drawings, form options, and inline parts of a paragraph that are
+named so aren't its text and are never read.
+Headings are short and unpunctuated: one that begins a section goes with the first text of the section, any other by its ratio.
 
 Null and empty pages give an empty text. Unclosed tags close with their parent, a new paragraph or list item closes the
-one before. Pages of any length are read whole; rows that repeat get equal results.
+one before; a tag that the page's end cuts off is dropped, a quote that is never closed is an ordinary character. Pages of any length are read whole,
+in time proportional to their length; rows that repeat get equal results. Only the three columns named are read, so others can't clash.
 """
 
 from __future__ import annotations
 
 import html
 import re
+from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 
@@ -26,8 +32,12 @@ from pyspark.sql import DataFrame
 #: Fixed lists of HTML tags.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 INLINE = frozenset("a abbr acronym b bdi bdo big br cite code data del dfn em font i img ins kbd mark q rp rt ruby s samp small span strike strong sub sup time tt u var wbr label picture source".split())
-RAW = frozenset("script style textarea title noscript template iframe svg math object select option".split())
-SKIP = frozenset("nav header footer aside form head menu dialog button fieldset figure-menu canvas audio video".split()) | RAW
+#: Their content is no markup: it ends at the closing tag only.
+RAW = frozenset("script style textarea title".split())
+#: Never text of a page; and what may be written self-closed among them.
+UNREAD = RAW | frozenset("noscript template iframe svg math object select option datalist canvas audio video".split())
+#: Tags of parts beside the article; a header within a container is the article's own.
+SKIP = frozenset("nav header footer aside form head menu dialog button fieldset".split())
 #: Closed by the next of the group within the same parent.
 SIBLINGS = {"li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}}
 #: Tags that end an open paragraph.
@@ -43,17 +53,54 @@ HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
 WRAPPERS = frozenset(["header", "hgroup"])
 MARKS = frozenset(".,;:!?…。、，；：！？«»\"'()")
 SPACES = re.compile(r"\s+")
-TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*>?|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>", re.S)
+NAME = re.compile(r"</?([a-zA-Z][^\s/>]*)")
+STOP = re.compile(r"[>\"']")
 NAMED = re.compile(r"\b(?:class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
 PART = re.compile(r"[a-z]+")
-#: Part of the page's mean fused ratio that makes a path content, how far each ratio is smoothed, and what a container multiplies a path's ratio by.
-THRESHOLD, REACH, RAISE = 0.25, 1, 2.0
+#: Part of the page's mean fused ratio that makes a path content, and what a container and a name beside the article multiply a path's ratio by.
+THRESHOLD, RAISE, BESIDE = 0.25, 100.0, 1e-4
+
+
+class Paths:
+    """The tree of tag paths of a page, a number for each: its parent, what its names speak for, and the section that a heading on it begins."""
+
+    def __init__(self) -> None:
+        self.number: dict[tuple[int, str], int] = {}
+        self.parent, self.weight, self.root, self.unread, self.section, self.base = [-1], [1.0], [False], [False], [-1], [0]
+
+    def below(self, at: int, tag: str, beside: bool, unread: bool = False) -> int:
+        key = (at, tag + "!" if beside else tag)
+        if key not in self.number:
+            new = self.number[key] = len(self.parent)
+            first_root = tag in ROOTS and not self.root[at]
+            self.parent.append(at)
+            self.weight.append(self.weight[at] * (RAISE if first_root else 1.0) * (BESIDE if beside else 1.0))
+            self.root.append(self.root[at] or tag in ROOTS)
+            self.unread.append(self.unread[at] or unread or tag in UNREAD)
+            self.section.append(self.section[at] if self.section[at] >= 0 or tag not in HEADINGS else self.base[at])
+            self.base.append(self.base[at] if tag in WRAPPERS else new)
+        return self.number[key]
+
+    def spans(self) -> tuple[list[int], list[int]]:
+        """Two numbers of each path, between which those of all paths below it lie."""
+        below: list[list[int]] = [[] for _ in self.parent]
+        for i, p in enumerate(self.parent[1:], 1):
+            below[p].append(i)
+        enter, leave, now, todo = [0] * len(below), [0] * len(below), 0, [0]
+        while todo:
+            i = todo.pop()
+            if i < 0:
+                leave[~i] = now
+                continue
+            enter[i] = now = now + 1
+            todo.append(~i)
+            todo += below[i]
+        return enter, leave
 
 
 @dataclass
 class Block:
-    path: tuple[str, ...]
-    in_root: bool
+    path: int
     text: list[str] = field(default_factory=list)
     linked: int = 0
 
@@ -68,130 +115,153 @@ def marked(attributes: str) -> bool:
     return False
 
 
-def blocks(page: str) -> list[Block]:
-    """Text blocks in page order, with their path and whether a content container holds them; skipped parts are left out."""
-    stack: list[tuple[str, bool]] = []  # tag, skipped
-    out: list[Block] = []
+def tokens(page: str) -> Iterator[tuple[str, str, bool, str]]:
+    """(text before, tag, closes, attributes) in page order; the content of raw tags is passed over. Each character is looked at once."""
+    n, at, unclosed = len(page), 0, set()
+    last = {q: page.rfind(q) for q in "\"'"}
+    text: list[str] = []
+    while at < n:
+        i = page.find("<", at)
+        if i < 0:
+            text.append(page[at:])
+            break
+        text.append(page[at:i])
+        if page.startswith(("<!--", "<![CDATA[", "<!", "<?"), i):
+            close = "-->" if page.startswith("<!--", i) else "]]>" if page.startswith("<![CDATA[", i) else ">"
+            end = page.find(close, i + 2)
+            at = n if end < 0 else end + len(close)
+            continue
+        m = NAME.match(page, i)
+        if not m:
+            text.append("<")
+            at = i + 1
+            continue
+        end = k = m.end()
+        while (stop := STOP.search(page, k)) and stop[0] != ">":
+            # a quote counts after an equals sign only, and if another one follows
+            q = stop.start()
+            opens = page[end:q].rstrip().endswith("=") if q - end < 200 else page[q - 50 : q].rstrip().endswith("=")
+            k = page.find(stop[0], q + 1) + 1 if opens and last[stop[0]] > q else q + 1
+        if not stop:
+            break
+        tag, at = m[1].lower(), stop.end()
+        closes, attributes = page[i + 1] == "/", page[end : stop.start()]
+        yield "".join(text), tag, closes, attributes
+        text = []
+        if tag in RAW and not closes and tag not in unclosed:
+            found = re.compile(rf"</{tag}\b[^>]*>", re.I).search(page, at)
+            if found:
+                at = found.end()
+                yield "", tag, True, ""
+            else:
+                unclosed.add(tag)
+                if tag in ("script", "style"):
+                    return
+    yield "".join(text), "", False, ""
+
+
+def blocks(page: str) -> tuple[list[Block], Paths]:
+    """Text blocks in page order and the tree of their paths."""
+    paths, out = Paths(), []
+    stack: list[tuple[str, int]] = [("", 0)]
+    opened: Counter[str] = Counter()
     now: Block | None = None
-    links = skipped = roots = 0
-    at = 0
 
     def add(text: str) -> None:
         nonlocal now
-        if skipped or not text:
+        if not text or paths.unread[stack[-1][1]]:
             return
         if now is None:
             if not text.strip():
                 return
-            now = Block(tuple(t for t, _ in stack if t not in INLINE), roots > 0)
+            now = Block(stack[-1][1])
             out.append(now)
         now.text.append(text)
-        now.linked += len(text.strip()) if links else 0
-
-    def pop() -> str:
-        nonlocal links, skipped, roots
-        tag, skip = stack.pop()
-        links -= tag == "a"
-        roots -= tag in ROOTS
-        skipped -= skip
-        return tag
+        now.linked += len(text.strip()) if opened["a"] else 0
 
     def close(tag: str) -> None:
-        while stack and pop() != tag:
-            pass
+        while len(stack) > 1:
+            was = stack.pop()[0]
+            opened[was] -= 1
+            if was == tag:
+                return
 
-    n = len(page)
-    while at < n:
-        m = TOKEN.search(page, at)
-        if not m:
-            rest = page[at:]
-            cut = re.search(r"<[a-zA-Z/!][^>]*\Z", rest)
-            add(html.unescape(rest[: cut.start()] if cut else rest))
-            break
-        if m.start() > at:
-            add(html.unescape(page[at : m.start()]))
-        at = m.end()
-        tag = (m[2] or "").lower()
+    for text, tag, closes, attributes in tokens(page):
+        add(html.unescape(text) if "&" in text else text)
         if not tag:
             continue
-        if m[1]:
-            if tag not in INLINE:
-                now = None
-            if any(t == tag for t, _ in stack):
-                close(tag)
-            continue
-        if tag in RAW:
-            end = re.compile(rf"</{re.escape(tag)}\b[^>]*>", re.I).search(page, at)
-            at = end.end() if end else n
-            continue
         if tag not in INLINE:
             now = None
+        if closes:
+            if opened[tag] > 0:
+                close(tag)
+            continue
         if tag == "br":
             add(" ")
-        if tag in VOID:
+        if tag in VOID or tag in UNREAD and attributes.endswith("/"):
             continue
-        if tag in ENDS_P and any(t == "p" for t, _ in stack):
+        if tag in ENDS_P and opened["p"] > 0:
             close("p")
-        if (group := SIBLINGS.get(tag)) and stack and stack[-1][0] in group:
-            pop()
-        skip = tag in SKIP and not (tag == "header" and roots > 0) or (tag not in ("html", "body") and tag not in ROOTS and marked(m[3] or ""))
-        stack.append((tag, bool(skip)))
-        links += tag == "a"
-        roots += tag in ROOTS
-        skipped += bool(skip)
-    return out
+        if (group := SIBLINGS.get(tag)) and stack[-1][0] in group:
+            close(stack[-1][0])
+        at = stack[-1][1]
+        if tag not in INLINE:
+            beside = tag in SKIP and not (tag == "header" and paths.root[at]) or tag not in ("html", "body") and tag not in ROOTS and marked(attributes)
+            at = paths.below(at, tag, beside)
+        elif marked(attributes):
+            at = paths.below(at, "span", True, unread=True)
+        stack.append((tag, at))
+        opened[tag] += 1
+    return out, paths
 
 
-def smooth(x: np.ndarray, reach: int) -> np.ndarray:
-    window = np.ones(2 * reach + 1)
-    return np.convolve(np.pad(x, reach), window, "valid") / np.convolve(np.pad(np.ones(len(x)), reach), window, "valid")
+def smooth(x: np.ndarray) -> np.ndarray:
+    """Fills dips: a value below the median of itself and its neighbours is raised to it; at either end the value counts twice."""
+    wide = np.concatenate([x[:1], x, x[-1:]])
+    return np.maximum(x, np.median([wide[:-2], wide[1:-1], wide[2:]], axis=0))
 
 
-def section(path: tuple[str, ...]) -> tuple[str, ...] | None:
-    """The path of the section that a heading begins; None for other paths."""
-    at = next((i for i, t in enumerate(path) if t in HEADINGS), None)
-    while at and path[at - 1] in WRAPPERS:
-        at -= 1
-    return None if at is None else path[:at]
+def ratios(found: list[Block], texts: list[str]) -> np.ndarray:
+    """The fused ratio of each block: of its path, smoothed along the page."""
+    at = np.unique([b.path for b in found], return_inverse=True)[1]
+    nodes = np.bincount(at)
+    chars = np.bincount(at, [max(0, len(t) - b.linked) for b, t in zip(found, texts, strict=True)]) / nodes
+    marks = 1 + np.bincount(at, [sum(map(t.count, MARKS)) for t in texts]) / nodes
+    fused = smooth(chars[at]) * smooth(marks[at])
+    mean = (np.bincount(at, fused) / nodes)[at]
+    return np.where(chars[at] > 0, mean, 0.0)
 
 
-def chosen(found: list[Block], content: set[tuple[str, ...]]) -> list[bool]:
+def chosen(found: list[Block], paths: Paths, good: np.ndarray) -> list[bool]:
     """Whether each block is content: by its path, or for a heading by the first text of its section, if it has one."""
+    enter, leave = paths.spans()
     out: list[bool] = []
-    text: Block | None = None
-    for b in reversed(found):
-        under = section(b.path)
-        if under is None:
-            text = b
-        follows = under is not None and text is not None and text.path[: len(under)] == under
-        out.append((text if follows else b).path in content)
+    text = -1
+    for i in range(len(found) - 1, -1, -1):
+        section = paths.section[found[i].path]
+        if section < 0:
+            text = i
+        follows = section >= 0 and text >= 0 and enter[section] <= enter[found[text].path] <= leave[section]
+        # what a name tells of the heading itself still counts
+        own = follows and paths.weight[found[i].path] < paths.weight[found[text].path]
+        out.append(bool(good[i] if own or not follows else good[text]))
     return out[::-1]
 
 
-def extract(page: str | None) -> str:
-    """The blocks that are content, joined by line feeds."""
-    found = blocks(page or "")
+def extract(page: str | None, names: bool = True) -> str:
+    """The blocks that are content, joined by line feeds. ``names=False`` leaves all to the ratios."""
+    found, paths = blocks(page or "")
     texts = [SPACES.sub(" ", "".join(b.text)).strip() for b in found]
     found = [b for b, t in zip(found, texts, strict=True) if t]
     texts = [t for t in texts if t]
     if not texts:
         return ""
-    sums: dict[tuple[str, ...], list[int]] = {}
-    for b, t in zip(found, texts, strict=True):
-        s = sums.setdefault(b.path, [0, 0, 0])
-        s[0] += max(0, len(t) - b.linked)
-        s[1] += sum(c in MARKS for c in t)
-        s[2] += 1
-    chars = smooth(np.array([sums[b.path][0] / sums[b.path][2] for b in found], float), REACH)
-    marks = smooth(np.array([(1 + sums[b.path][1]) / sums[b.path][2] for b in found], float), REACH)
-    fused = chars * marks
-    held: dict[tuple[str, ...], list[float]] = {}
-    for b, f in zip(found, fused, strict=True):
-        held.setdefault(b.path, []).append(float(f))
-    least = THRESHOLD * float(fused.mean())
-    raised = {b.path for b in found if b.in_root}
-    content = {p for p, f in held.items() if sum(f) / len(f) * (RAISE if p in raised else 1) >= least and sums[p][0] > 0}
-    return "\n".join(t for t, c in zip(texts, chosen(found, content), strict=True) if c)
+    fused = ratios(found, texts)
+    weight = np.array([paths.weight[b.path] if names else 1.0 for b in found])
+    good = (fused * weight >= THRESHOLD * fused.mean()) & (fused > 0)
+    if not names:
+        paths.weight = [1.0] * len(paths.weight)
+    return "\n".join(t for t, c in zip(texts, chosen(found, paths, good), strict=True) if c)
 
 
 def main_text(pages: DataFrame, *, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:

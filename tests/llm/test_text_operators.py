@@ -3,10 +3,12 @@
 import collections
 import hashlib
 import html
+import html.parser
 import math
 import random
 import re
 import sys
+import time
 import zlib
 
 import corpus_pipeline
@@ -419,17 +421,100 @@ def test_names_of_parts_beside_the_article(name, gone):
 
 @pytest.mark.parametrize("tag", ["article", "main", "section", "div"])
 def test_ratios_decide_with_and_without_a_container(tag):
-    """Headings stay without a container; texts above and below it stay; a list of short bare items in it goes."""
+    """Texts above and below a container stay, and so does a list in it; without a container the list's ratio rejects it. Links alone never are text."""
     more = "Above the rest, an introduction of some length; it says, in brief, what the article is about."
-    items = "".join(f"<li>Item {i}</li>" for i in range(8))
-    body = f"<div><h2>Before</h2><section><p>{more}</p></section></div><{tag}><header><h1>{PARTS[0]}</h1></header>" + "".join(f"<p>{p}</p>" for p in PARTS[1:]) + f"<h2>Tools</h2><ul>{items}</ul></{tag}><section><p>{more}</p></section>"
+    items, links = "".join(f"<li>Item {i}</li>" for i in range(8)), "".join(f"<li><a href=/{i}>Link {i}</a></li>" for i in range(8))
+    body = f"<div><h2>Before</h2><section><p>{more}</p></section></div><{tag}><header><h1>{PARTS[0]}</h1></header>" + "".join(f"<p>{p}</p>" for p in PARTS[1:]) + f"<h2>Tools</h2><ul>{items}</ul><ol>{links}</ol></{tag}><section><p>{more}</p></section>"
     want = [re.sub(r"\s+", " ", html.unescape(re.sub(r"<[^>]+>", "", p))).strip() for p in PARTS]
     got = mainhtml.extract(PAGE.format(article=body)).split("\n")
-    assert got == ["Before", more, *(want if tag in ("article", "main") else want[1:]), more]
+    inner = [*want, "Tools", *(f"Item {i}" for i in range(8))] if tag in ("article", "main") else want[1:]
+    assert got == ["Before", more, *inner, more]
     plain = f"<{tag}><h1>{PARTS[0]}</h1>" + "".join(f"<p>{p}</p>" for p in PARTS[1:]) + f"</{tag}>"
     assert mainhtml.extract(PAGE.format(article=plain)).split("\n") == want
 
 
+class Plain(html.parser.HTMLParser):
+    """(path, text, characters in links) of each block, for pages of the given tables' tags."""
+
+    def __init__(self, page):
+        super().__init__()
+        self.stack, self.out, self.new = [], [], True
+        self.feed(page)
+
+    def handle_starttag(self, tag, attrs):
+        if tag in ("meta", "br"):
+            self.handle_data(" " if tag == "br" else "")
+            return
+        if tag == "p" and "p" in self.stack:
+            self.handle_endtag("p")
+        self.stack.append(tag)
+        self.new |= tag not in ("a", "b")
+
+    def handle_endtag(self, tag):
+        if tag in self.stack:
+            while self.stack.pop() != tag:
+                pass
+        self.new |= tag not in ("a", "b")
+
+    def handle_data(self, text):
+        if {"script", "style", "title"} & {*self.stack} or self.new and not text.strip():
+            return
+        if self.new:
+            self.out.append([tuple(t for t in self.stack if t not in ("a", "b")), "", 0])
+            self.new = False
+        self.out[-1][1] += text
+        self.out[-1][2] += len(text.strip()) * ("a" in self.stack)
+
+
+def by_ratios(page, names):
+    rows = [(p, " ".join(t.split()), k) for p, t, k in Plain(page).out]
+    by = collections.defaultdict(list)
+    for p, t, k in rows:
+        by[p].append((max(0, len(t) - k), sum(c in mainhtml.MARKS for c in t)))
+    mean = lambda x: sum(x) / len(x)
+    each = [[mean([x[j] for x in by[p]]) + j for p, _, _ in rows] for j in (0, 1)]
+    middle = [[max(x[i], sorted([x[max(i - 1, 0)], x[i], x[min(i + 1, len(x) - 1)]])[1]) for i in range(len(x))] for x in each]
+    fused = [a * b for a, b in zip(*middle, strict=True)]
+    least = mainhtml.THRESHOLD * mean(fused)
+    good = {}
+    for p in by:
+        own = mean([f for f, r in zip(fused, rows, strict=True) if r[0] == p])
+        said = (mainhtml.RAISE if "article" in p else mainhtml.BESIDE if {"nav", "footer"} & {*p} or p[-1] == "div" else 1) if names else 1
+        good[p] = own * said >= least and mean([x[0] for x in by[p]]) > 0 and own > 0
+    heads = [next((r[0] for r in rows[i:] if r[0][-1] != "h1" and r[0][: len(p) - 1] == p[:-1]), p) if p[-1] == "h1" else p for i, (p, _, _) in enumerate(rows)]
+    return "\n".join(t for (_, t, _), p in zip(rows, heads, strict=True) if good[p])
+
+
+def test_ratios_equal_a_plain_version_and_do_the_separating(spark):
+    pages = [r.html for r in spark.read.parquet(f"{SF2}/pages.parquet").collect()]
+    differs = 0
+    for page in pages:
+        page = page.replace("&copy;", "(c)").replace("&middot;", "-")
+        assert mainhtml.extract(page, names=False) == by_ratios(page, False)
+        assert mainhtml.extract(page) == by_ratios(page, True)
+        links = re.findall(r"<a [^>]*>(.*?)</a>", page)
+        alone = mainhtml.extract(page, names=False).split("\n")
+        assert links and not {*links} & {*alone}
+        differs += len(re.findall("<footer|class=.ad.", page)) + 1 > len({*alone} - {*mainhtml.extract(page).split("\n")})
+    assert differs > 0.7 * len(pages)
+
+
+@pytest.mark.parametrize("unit", ["<a ", "<div>a, b", "<div><h1>t</h1>", "<", '<a x="', "<title>", "<svg><p>x", "</p", "<p><b>x", "<!--", "&amp", "<li><ul>"])
+def test_main_text_takes_time_in_proportion(unit):
+    began = time.process_time()
+    mainhtml.extract(unit * (500_000 // len(unit)))
+    assert time.process_time() - began < 5
+
+
+def test_parts_that_are_cut_off_or_not_closed():
+    a, b = "One part, with some text in it.", "Another part, with more text."
+    for odd in ("<svg/>", "<iframe src=x />", "<svg><path d=1>", "<select><option>x</select>", "<p title='it>", "<title>"):
+        got = mainhtml.extract(f"<article><p>{a}</p><div>{odd}</div><p>{b}</p></article>")
+        assert got == f"{a}\n{b}", odd
+    assert mainhtml.extract(f"<article><p>{a}</p><p>{b}<p class='x") == f"{a}\n{b}"
+    assert mainhtml.extract(f'<article><p data-x="a>b">{a} <span class="share">Share!</span></p></article>') == a
+
+
 def test_main_text_of_all_pages(spark):
     for r in spark.read.parquet(f"{SF2}/pages.parquet").join(mainhtml.main_text(spark.read.parquet(f"{SF2}/pages.parquet")).select("page_id", "text", "n_chars"), "page_id").collect():
         inner = re.search(r"<article>(.*?)(</article>|\Z)", r.html, re.S)[1]

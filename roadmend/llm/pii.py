@@ -8,13 +8,14 @@ Information-theoretic part: an accepted value is a protected entity, and so is w
 domain, the beginning of a number), since single values are rare. A term is a run of letters outside e-mail addresses. Over the whole corpus n(e)
 documents hold the entity, n(t) the term and n(t,e) both, wherever they stand in the text. The term discloses the entity when
 
-- their smoothed pointwise mutual information log2(N n(t,e) / ((n(t) + SMOOTH) (n(e) + SMOOTH))) reaches ``ALPHA`` times the entity's information
-  log2(N / (n(e) + SMOOTH)), and
+- their smoothed pointwise mutual information log2(N n(t,e) / ((n(t) + SMOOTH) (n(e) + SMOOTH))) leaves no more than ``LEFT`` bits of the entity's information
+  log2(N / (n(e) + SMOOTH)), at any size of the corpus, and
 - chance can't explain it. Each document holds some of the corpus's rare words, so a rare word beside a value says nothing as such. A
   term falls k times on an entity's documents by chance with a probability of at most (2.718 n(t) q / k)^k, where q is these documents' part of
   all terms in all documents. The bits of that must exceed the bits that it takes to single out a term among those that are as frequent (to a
   power of two), and an entity among all, by ``MARGIN``: over the whole corpus fewer than one such pair is expected by chance. k counts sightings in different settings
-  (the ``SETTING`` code points before the value), so that copies of one passage are one sighting.
+  (the ``SETTING`` code points before the value) and in documents of different contents (the least hash of a document's terms, under each of ``SKETCHES`` seeds, is the
+  same for near copies), so that copies of a passage or a document are one sighting, however many.
 
 There is no least number of documents: one is enough where rare words are few. Every mention of a disclosing term, in whichever document, becomes
 a span of kind ``term``. ``sanitised`` replaces values by their kind and removes disclosing terms.
@@ -24,6 +25,7 @@ Null texts are empty and have no spans. Rows that repeat get equal results and e
 
 from __future__ import annotations
 
+import functools
 import math
 
 from pyspark.sql import Column, DataFrame
@@ -31,7 +33,7 @@ from pyspark.sql import functions as F
 
 from roadmend.llm.common import settle
 
-ALPHA, SMOOTH, MARGIN, LETTERS, SETTING = 0.8, 0.5, 1.0, 3, 24
+LEFT, SMOOTH, MARGIN, LETTERS, SETTING, SKETCHES = 1.5, 0.5, 1.0, 3, 24, 3
 #: Bits of the field that tells most terms which disclose nothing; bits that collide cost travel, never results.
 FIELD = 1 << 20
 KINDS = ["email", "ip", "card", "phone", "term"]
@@ -137,36 +139,47 @@ def mentions(texts: DataFrame) -> DataFrame:
 
 
 def rated(own: DataFrame, spans: DataFrame) -> DataFrame:
-    """(entity, term, n_te, k, n_e, n_t, pmi, info, chance) of every term that stands in a document with an entity; ``chance`` is the base-two logarithm of
-    the pairs that chance would be expected to make at least so strong. Needs one row per term of the corpus in a shuffle, and little else."""
+    """(entity, term, n_te, k, n_e, n_t, pmi, info, chance) of terms that leave ``LEFT`` bits of the entity at most; ``chance`` is the base-two logarithm of
+    the pairs that chance would be expected to make at least so strong. Entities for which no term can pass are left out before any pair is made."""
     each = own.select(F.explode(terms(F.col("text"))).alias("term"))
     n_t = settle(each.groupBy("term").agg(F.count("*").alias("n_t")), "terms")
-    totals = n_t.agg(F.sum("n_t")).first()[0] or 0
+    totals = n_t.agg(F.sum("n_t")).first()[0] or 1
     rows = own.count()
+    # a row for each power of two
+    size = F.floor(F.log2("n_t")).cast("int")
+    alike = {r["size"]: math.log2(r["alike"]) for r in n_t.groupBy(size.alias("size")).agg(F.count("*").alias("alike")).collect()}
     entities = F.explode(F.array_distinct(F.array(F.col("value"), pool(F.col("value")))))
-    holds = spans.select("key", "crc", "setting", entities.alias("entity")).groupBy("key", "crc", "entity").agg(F.min("setting").alias("setting"))
-    # the documents that can hold a value; the join keeps those that do
+    holds = settle(spans.select("key", "crc", "setting", entities.alias("entity")).groupBy("key", "crc", "entity").agg(F.min("setting").alias("setting")), "entities")
+    # the documents that can hold a value; the join keeps those that do, and each row counts as a document, repeats too
     can = F.col("text").rlike(PATTERNS["email"][1]) | F.col("text").rlike(PATTERNS["ip"][1]) | F.col("text").rlike(r"[0-9](?:[^0-9\p{L}]*+[0-9]){8}")
     able = own.where(can).select("key", "crc", terms(F.col("text")).alias("terms"))
-    # each row counts as a document, repeats too
-    pairs = settle(able.join(holds, ["key", "crc"]), "entities")
-    n_e = pairs.groupBy("entity").agg(F.count("*").alias("n_e"), F.sum(F.size("terms")).alias("held")).where(F.col("n_e") < rows)
+    able = settle(able.join(holds.select("key", "crc").distinct(), ["key", "crc"], "left_semi"), "holders")
+    n_e = able.select("key", "crc", F.size("terms").alias("held")).join(holds, ["key", "crc"]).groupBy("entity").agg(F.count("*").alias("n_e"), F.sum("held").alias("held")).where(F.col("n_e") < rows)
+    n_e = settle(n_e, "n_e")
     kinds = max(1, n_e.count())
-    met = pairs.select("entity", "setting", F.explode("terms").alias("term")).groupBy("entity", "term", "setting").agg(F.count("*").alias("n"))
-    n_te = met.groupBy("entity", "term").agg(F.sum("n").alias("n_te"), F.count("*").alias("k"))
-    size = F.floor(F.log2("n_t")).cast("int")
-    # a row for each power of two
-    alike = n_t.groupBy(size.alias("size")).agg(F.count("*").alias("alike"))
+
+    def chance(k: Column, n_t: Column, bits: Column) -> Column:
+        return k * (F.log2(n_t * F.col("held") / (F.lit(float(totals)) * k)) + F.lit(math.log2(math.e))) + bits + F.lit(math.log2(kinds))
+
+    # no term of any frequency can pass with an entity whose documents are too few even if all of them hold it: most values, which stand in one document, end here
+    hope = [chance(F.least(F.col("n_e").cast("double"), F.lit(2.0 ** (b + 1) - 1)), F.lit(2.0**b), F.lit(bits)) <= -MARGIN for b, bits in sorted(alike.items())]
+    hopeful = n_e.where(functools.reduce(Column.__or__, hope, F.lit(False))).select("entity")
+    seeded = lambda i: lambda t: F.xxhash64(F.lit(i), t)
+    sketch = [F.array_min(F.transform("terms", seeded(i))).alias(f"s{i}") for i in range(SKETCHES)]
+    pairs = holds.join(hopeful, "entity", "left_semi").join(able.select("key", "crc", "terms", *sketch), ["key", "crc"])
+    sights = ["setting", *(f"s{i}" for i in range(SKETCHES))]
+    met = pairs.select("entity", *sights, F.explode("terms").alias("term")).groupBy("entity", "term", *sights).agg(F.count("*").alias("n"))
+    n_te = met.groupBy("entity", "term").agg(F.sum("n").alias("n_te"), *(F.count_distinct(c).alias(c) for c in sights)).withColumn("k", F.least(*sights)).drop(*sights)
     info = F.log2(F.lit(float(rows)) / (F.col("n_e") + SMOOTH))
     pmi = F.log2(F.lit(float(rows)) * F.col("n_te") / ((F.col("n_t") + SMOOTH) * (F.col("n_e") + SMOOTH)))
-    by_chance = F.col("k") * (F.log2(F.col("n_t") * F.col("held") / (F.lit(float(totals or 1)) * F.col("k"))) + F.lit(math.log2(math.e)))
-    out = n_te.join(n_e, "entity").join(n_t, "term").withColumns({"pmi": pmi, "info": info, "size": size})
-    return out.join(F.broadcast(alike), "size").withColumn("chance", by_chance + F.log2("alike") + F.lit(math.log2(kinds))).drop("size", "alike", "held")
+    out = n_te.join(n_e, "entity").join(n_t, "term").withColumns({"pmi": pmi, "info": info, "size": size}).where(F.col("pmi") >= F.col("info") - LEFT)
+    bits = F.element_at(F.create_map(*(F.lit(x) for b in alike.items() for x in b)), F.col("size")) if alike else F.lit(0.0)
+    return out.withColumn("chance", chance(F.col("k"), F.col("n_t"), bits)).drop("size", "held")
 
 
 def disclosing(own: DataFrame, spans: DataFrame) -> DataFrame:
     """(key, crc, start, end) of all mentions of terms that disclose an entity."""
-    told = rated(own, spans).where((F.col("pmi") >= ALPHA * F.col("info")) & (F.col("chance") <= -MARGIN))
+    told = rated(own, spans).where(F.col("chance") <= -MARGIN)
     told = settle(told.select("term").distinct(), "told")
     slot = F.pmod(F.xxhash64("term"), F.lit(FIELD))
     cells = told.groupBy(F.shiftright(slot, 6).alias("id")).agg(F.bit_or(F.expr(f"shiftleft(1L, cast(pmod(xxhash64(term), {FIELD}L) & 63 as int))")).alias("bits"))

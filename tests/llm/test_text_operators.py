@@ -211,6 +211,12 @@ def test_terms_tell_of_values_that_stand_in_one_document(spark):
     assert all(x not in clean[0].lower() for x in ("zorb", "quimby", "garc", "@")) and "quimby" not in clean[1].lower() and "zorblaxia" in clean[1]
 
 
+def xxh(seed, term):
+    """Spark's hash of an int and a string, signed."""
+    h = xxhash.xxh64_intdigest(term.encode(), xxhash.xxh64_intdigest(seed.to_bytes(4, "little"), 42))
+    return h - (1 << 64) if h >> 63 else h
+
+
 def told_terms(own):
     """Disclosing terms by the estimate in plain Python, from (id, text) rows."""
     found = [sorted((m.start(), m[0], k) for k, p in BASE.items() for m in re.finditer(p, t) if accepted(k, m[0])) for _, t in own]
@@ -229,29 +235,30 @@ def told_terms(own):
         for e, settings in here.items():
             n_e[e] += 1
             held[e] += len(sets[d])
-            sightings[e].append((d, min(settings)))
+            sketch = [min(xxh(i, w) for w in sets[d]) if sets[d] else None for i in range(pii.SKETCHES)]
+            sightings[e].append((d, [min(settings), *sketch]))
     total, rows, out = sum(n_t.values()), len(own), set()
     for e, seen in sightings.items():
         if n_e[e] == rows:
             continue
         for w in {w for d, _ in seen for w in sets[d]}:
             both = [s for d, s in seen if w in sets[d]]
-            k, n = len(set(both)), len(both)
+            k, n = min(len({x[j] for x in both}) for j in range(1 + pii.SKETCHES)), len(both)
             pmi = math.log2(rows * n / ((n_t[w] + pii.SMOOTH) * (n_e[e] + pii.SMOOTH)))
             chance = k * (math.log2(n_t[w] * held[e] / (total * k)) + math.log2(math.e)) + math.log2(alike[int(math.log2(n_t[w]))]) + math.log2(len(n_e))
-            if pmi >= pii.ALPHA * math.log2(rows / (n_e[e] + pii.SMOOTH)) and chance <= -pii.MARGIN:
+            if pmi >= math.log2(rows / (n_e[e] + pii.SMOOTH)) - pii.LEFT and chance <= -pii.MARGIN:
                 out.add(w)
     return out
 
 
 def test_terms_equal_a_plain_estimate_and_planted_names_are_found(spark):
-    """Names planted beside values in five documents each, among the given documents: found all, with nothing else marked; the tables alone give none."""
+    """Names planted beside values in eight documents each, among the given documents: found all, with nothing else marked; the tables alone give none."""
     rng = random.Random(11)
     own = [[r.doc_id, (r.text or "")[:3000]] for r in docs(spark).orderBy("doc_id").collect()]
     assert told_terms(own) == set()
     names = {"".join(rng.choices("bcdfghklmnprstvw", k=9)): f"+1 (5{i}5) 555-01{i:02d}" for i in range(10, 22)}
     for name, number in names.items():
-        for k in rng.sample(range(len(own)), 5):
+        for k in rng.sample(range(len(own)), 8):
             line = own[k][1].split(" ")
             line.insert(rng.randrange(len(line)), name.title())
             own[k][1] = " ".join(line) + f" {rng.choice(['call', 'ring', 'dial'])} {rng.random():.3f} {number} now"
@@ -392,10 +399,96 @@ def test_classes_of_words_that_behave_alike():
     assert len({*cls[:4]}) == 1 and len({*cls[4:8]}) == 1 and cls[0] != cls[4]
 
 
-def test_transitions_and_emissions_are_distributions(spark):
+def plain_model(own, head, classes, known):
+    """Log10 probabilities of (id, words) by dictionaries and loops; the head's exchange is the operator's, which has tests of its own."""
+    train = [w for d, w in own if zlib.crc32(str(d).encode()) % 5 != 1]
+    n = collections.Counter(x for w in train for x in w)
+    classes = max(classes, round(len(n) ** (1 / 3)))
+    ranked = sorted((w for w in n if len(w) <= classlm.LONGEST), key=lambda w: (-n[w], w))[:known]
+    top = {w: i for i, w in enumerate(ranked[:head])}
+    pairs = np.zeros((len(top) + 2, len(top) + 2))
+    for w in train:
+        line = [len(top) + 1, *(top.get(x, len(top)) for x in w), len(top) + 1]
+        for x, y in zip(line, line[1:], strict=False):
+            pairs[x, y] += 1
+    cls = dict(zip(ranked, classlm.exchange(pairs, len(top), classes)[: len(top)].tolist(), strict=False))
+    f = lambda x: x * math.log(max(x, 1.0))
+
+    def place(words):
+        """Where each of ``words`` goes, with the classes as they are."""
+        of = lambda x: classes + 1 if x is None else cls.get(x, classes)
+        grid, around = collections.Counter(), collections.defaultdict(collections.Counter)
+        for w in train:
+            line = [None, *w, None]
+            for x, y in zip(line, line[1:], strict=False):
+                grid[of(x), of(y)] += 1
+                around[x][1, of(y)] += 1
+                around[y][0, of(x)] += 1
+        rows, cols, new = collections.Counter(), collections.Counter(), {}
+        for (x, y), k in grid.items():
+            rows[x] += k
+            cols[y] += k
+        for x in words:
+            gain = []
+            for c in range(classes):
+                mine = n[x] if cls.get(x) == c else 0
+                total = 0.0
+                for (after, o), k in around[x].items():
+                    bare = grid[(c, o) if after else (o, c)] - (k if mine else 0)
+                    total += f(bare + k) - f(bare)
+                gain.append(total - sum(f(t[c] - mine + n[x]) - f(t[c] - mine) for t in (rows, cols)))
+            most, wide = max(gain), max(1.0, *(abs(g) for g in gain))
+            new[x] = next(c for c, g in enumerate(gain) if g >= most - 1e-9 * wide)
+        cls.update(new)
+
+    for _ in range(classlm.TAIL_ROUNDS):
+        place(ranked[head:])
+    place([w for w in n if w not in cls])
+    kinds = collections.Counter(cls.values())
+    for x in [w for w, c in list(cls.items()) if w not in n]:
+        del cls[x]
+    unseen = max(range(classes), key=lambda c: (kinds[c], -c))
+    of = lambda x: classes if x is None else cls.get(x, unseen)
+    grid = np.zeros((classes + 1, classes + 1))
+    for w in train:
+        for x, y in zip([None, *w], [*w, None], strict=True):
+            grid[of(x), of(y)] += 1
+    share = (grid.sum(axis=0) + classlm.ADD) / (grid.sum() + classlm.ADD * (classes + 1))
+    out = {}
+    for d, w in own:
+        p = 0.0
+        for x, y in zip([None, *w], [*w, None], strict=True):
+            p += math.log10((grid[of(x), of(y)] + classlm.BACK * share[of(y)]) / (grid[of(x)].sum() + classlm.BACK))
+            if y is not None:
+                p += math.log10((n[y] + classlm.ADD) / (grid[:, of(y)].sum() + classlm.ADD * (kinds[of(y)] + 1)))
+            else:
+                p += math.log10(len(train) + classlm.ADD)
+        out[d] = p
+    return out, cls
+
+
+@pytest.mark.parametrize("head,classes,known", [(40, 6, 400), (1000, 8, 100_000), (0, 5, 50)])
+def test_scores_equal_a_plain_model(spark, head, classes, known):
+    df = docs(spark, SF)
+    own = [(r.doc_id, (r.text or "").encode().translate(LOWER).split()) for r in df.collect()]
+    want, cls = plain_model(own, head, classes, known)
+    got = classlm.language_model(df, head=head, classes=classes, known=known).collect()
+    assert all(math.isclose(r.score, want[r.doc_id], rel_tol=1e-9) for r in got) and len(got) == len(want)
+    assert len(cls) == len({x for d, w in own if zlib.crc32(str(d).encode()) % 5 != 1 for x in w}) and len(set(cls.values())) > 1
+
+
+def test_all_words_have_a_learned_class_and_their_number_follows_the_corpus(spark):
     own = docs(spark).select(F.col("doc_id").alias("id"), "text", classlm.held_out("doc_id").alias("held_out"))
-    m = classlm.fit(own)
-    assert np.allclose((10**m.transition).sum(axis=1), 1)
+    m = classlm.fit(own, classes=8, known=2000)
+    assert m.classes == round((m.n_distinct - 1) ** (1 / 3)) and m.rare.count() + len(m.cls) == m.n_distinct - 1
+    assert (m.cls < m.classes).all() and m.rare.where(f"cls < 0 or cls >= {m.classes}").count() == 0
+    texts = classlm.as_classes(m)
+    transition, below = classlm.probabilities(classlm.class_pairs(texts, m.classes), m.kinds)
+    assert np.allclose((10**transition).sum(axis=1), 1)
+    counts = classlm.word_counts(own).toPandas().set_index("word").n
+    cls = {w: m.cls[i] for w, i in m.coding.numbers.items()} | {bytes(r.word): r.cls for r in m.rare.collect()}
+    for c in range(m.classes):  # the class's words, and one unseen
+        assert math.isclose(sum(counts[w] + classlm.ADD for w in cls if cls[w] == c) + classlm.ADD, 10 ** below[c], rel_tol=1e-9)
 
 
 # 8

@@ -447,22 +447,22 @@ def plain_model(own, head, classes, known):
     kinds = collections.Counter(cls.values())
     for x in [w for w, c in list(cls.items()) if w not in n]:
         del cls[x]
-    unseen = max(range(classes), key=lambda c: (kinds[c], -c))
-    of = lambda x: classes if x is None else cls.get(x, unseen)
+    of = lambda x: classes if x is None else cls.get(x, classes + 1)
     grid = np.zeros((classes + 1, classes + 1))
     for w in train:
         for x, y in zip([None, *w], [*w, None], strict=True):
             grid[of(x), of(y)] += 1
     share = (grid.sum(axis=0) + classlm.ADD) / (grid.sum() + classlm.ADD * (classes + 1))
+    to = lambda a, b: share[b] if a > classes else (grid[a, b] + classlm.BACK * share[b]) / (grid[a].sum() + classlm.BACK)
+    word = lambda c, k: (k + classlm.ADD) / (grid[:, c].sum() + classlm.ADD * (kinds[c] + 1))
     out = {}
     for d, w in own:
         p = 0.0
         for x, y in zip([None, *w], [*w, None], strict=True):
-            p += math.log10((grid[of(x), of(y)] + classlm.BACK * share[of(y)]) / (grid[of(x)].sum() + classlm.BACK))
-            if y is not None:
-                p += math.log10((n[y] + classlm.ADD) / (grid[:, of(y)].sum() + classlm.ADD * (kinds[of(y)] + 1)))
+            if of(y) > classes:
+                p += math.log10(sum(to(of(x), c) * word(c, 0) for c in range(classes)))
             else:
-                p += math.log10(len(train) + classlm.ADD)
+                p += math.log10(to(of(x), of(y)) * (1 if y is None else word(of(y), n[y])))
         out[d] = p
     return out, cls
 
@@ -484,7 +484,7 @@ def test_all_words_have_a_learned_class_and_their_number_follows_the_corpus(spar
     assert (m.cls < m.classes).all() and m.rare.where(f"cls < 0 or cls >= {m.classes}").count() == 0
     texts = classlm.as_classes(m)
     transition, below = classlm.probabilities(classlm.class_pairs(texts, m.classes), m.kinds)
-    assert np.allclose((10**transition).sum(axis=1), 1)
+    assert np.allclose((10 ** transition[:, :-1]).sum(axis=1), 1)
     counts = classlm.word_counts(own).toPandas().set_index("word").n
     cls = {w: m.cls[i] for w, i in m.coding.numbers.items()} | {bytes(r.word): r.cls for r in m.rare.collect()}
     for c in range(m.classes):  # the class's words, and one unseen

@@ -20,7 +20,7 @@ documents hold the entity, n(t) the term and n(t,e) both, wherever they stand in
 There is no least number of documents: one is enough where rare words are few. Every mention of a disclosing term, in whichever document, becomes
 a span of kind ``term``. ``sanitised`` replaces values by their kind and removes disclosing terms.
 
-Null texts are empty and have no spans. Rows that repeat get equal results and each counts as a document. An empty table gives an empty result.
+Null texts are empty and have no spans. Rows that repeat get equal results; those that repeat an id with its text count once among an entity's documents. An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -150,29 +150,32 @@ def rated(own: DataFrame, spans: DataFrame) -> DataFrame:
     alike = {r["size"]: math.log2(r["alike"]) for r in n_t.groupBy(size.alias("size")).agg(F.count("*").alias("alike")).collect()}
     entities = F.explode(F.array_distinct(F.array(F.col("value"), pool(F.col("value")))))
     holds = settle(spans.select("key", "crc", "setting", entities.alias("entity")).groupBy("key", "crc", "entity").agg(F.min("setting").alias("setting")), "entities")
-    # the documents that can hold a value; the join keeps those that do, and each row counts as a document, repeats too
+    # the documents that can hold a value; the join keeps those that do
     can = F.col("text").rlike(PATTERNS["email"][1]) | F.col("text").rlike(PATTERNS["ip"][1]) | F.col("text").rlike(r"[0-9](?:[^0-9\p{L}]*+[0-9]){8}")
     able = own.where(can).select("key", "crc", terms(F.col("text")).alias("terms"))
-    able = settle(able.join(holds.select("key", "crc").distinct(), ["key", "crc"], "left_semi"), "holders")
-    n_e = able.select("key", "crc", F.size("terms").alias("held")).join(holds, ["key", "crc"]).groupBy("entity").agg(F.count("*").alias("n_e"), F.sum("held").alias("held")).where(F.col("n_e") < rows)
-    n_e = settle(n_e, "n_e")
+    able = settle(able.join(holds.select("key", "crc").distinct(), ["key", "crc"], "left_semi").dropDuplicates(["key", "crc"]), "holders")
+    seeded = lambda i: lambda t: F.xxhash64(F.lit(i), t)
+    sights = ["setting", *(f"s{i}" for i in range(SKETCHES))]
+    sketch = [F.array_min(F.transform("terms", seeded(i))).alias(f"s{i}") for i in range(SKETCHES)]
+    holds = settle(holds.join(able.select("key", "crc", F.size("terms").alias("size"), *sketch), ["key", "crc"]), "sights")
+    n_e = settle(holds.groupBy("entity").agg(F.count("*").alias("n_e"), F.sum("size").alias("held")).where(F.col("n_e") < rows), "n_e")
     kinds = max(1, n_e.count())
 
     def chance(k: Column, n_t: Column, bits: Column) -> Column:
         return k * (F.log2(n_t * F.col("held") / (F.lit(float(totals)) * k)) + F.lit(math.log2(math.e))) + bits + F.lit(math.log2(kinds))
 
-    # no term of any frequency can pass with an entity whose documents are too few even if all of them hold it: most values, which stand in one document, end here
-    hope = [chance(F.least(F.col("n_e").cast("double"), F.lit(2.0 ** (b + 1) - 1)), F.lit(2.0**b), F.lit(bits)) <= -MARGIN for b, bits in sorted(alike.items())]
-    hopeful = n_e.where(functools.reduce(Column.__or__, hope, F.lit(False))).select("entity")
-    seeded = lambda i: lambda t: F.xxhash64(F.lit(i), t)
-    sketch = [F.array_min(F.transform("terms", seeded(i))).alias(f"s{i}") for i in range(SKETCHES)]
-    pairs = holds.join(hopeful, "entity", "left_semi").join(able.select("key", "crc", "terms", *sketch), ["key", "crc"])
-    sights = ["setting", *(f"s{i}" for i in range(SKETCHES))]
-    met = pairs.select("entity", *sights, F.explode("terms").alias("term")).groupBy("entity", "term", *sights).agg(F.count("*").alias("n"))
-    n_te = met.groupBy("entity", "term").agg(F.sum("n").alias("n_te"), *(F.count_distinct(c).alias(c) for c in sights)).withColumn("k", F.least(*sights)).drop(*sights)
+    # the frequencies of terms that can pass with an entity, were they in as many of its documents as can be: most values stand in one document and have none
+    passes = [F.when(chance(F.least(F.col("n_e").cast("double"), F.lit(2.0 ** (b + 1) - 1)), F.lit(2.0**b), F.lit(bits)) <= -MARGIN, 2.0**b) for b, bits in sorted(alike.items())]
+    hopeful = n_e.withColumns({"least": F.coalesce(*passes, F.lit(None)), "most": F.col("n_e") * 2.0**LEFT}).where("least <= most").select("entity", "least", "most")
+    hopeful = settle(hopeful, "hopeful")
+    rarest = hopeful.agg(F.min("least")).first()[0]
+    each = able.select("key", "crc", F.explode("terms").alias("term")).join(n_t.where(F.col("n_t") >= F.lit(rarest)), "term")
+    pairs = holds.join(hopeful, "entity").join(each, ["key", "crc"]).where(F.col("n_t").between(F.col("least"), F.col("most")))
+    met = pairs.groupBy("entity", "term", *sights).agg(F.count("*").alias("n"), F.max("n_t").alias("n_t"))
+    n_te = met.groupBy("entity", "term").agg(F.sum("n").alias("n_te"), F.max("n_t").alias("n_t"), *(F.count_distinct(c).alias(c) for c in sights)).withColumn("k", F.least(*sights)).drop(*sights)
     info = F.log2(F.lit(float(rows)) / (F.col("n_e") + SMOOTH))
     pmi = F.log2(F.lit(float(rows)) * F.col("n_te") / ((F.col("n_t") + SMOOTH) * (F.col("n_e") + SMOOTH)))
-    out = n_te.join(n_e, "entity").join(n_t, "term").withColumns({"pmi": pmi, "info": info, "size": size}).where(F.col("pmi") >= F.col("info") - LEFT)
+    out = n_te.join(n_e, "entity").withColumns({"pmi": pmi, "info": info, "size": size}).where(F.col("pmi") >= F.col("info") - LEFT)
     bits = F.element_at(F.create_map(*(F.lit(x) for b in alike.items() for x in b)), F.col("size")) if alike else F.lit(0.0)
     return out.withColumn("chance", chance(F.col("k"), F.col("n_t"), bits)).drop("size", "held")
 

@@ -140,6 +140,48 @@ def test_raking_meets_the_marginals(spark):
     assert np.allclose((w / cells)[cells > 0], factor[cells > 0], rtol=1e-4)
 
 
+def test_topics_follow_words_and_are_learned_from_all_documents(spark):
+    """Two vocabularies in one language, mixed with common words, come apart; a plain version gives the same topics."""
+    rng = random.Random(6)
+    kinds = [[f"{a}{i}ing" for i in "abc"] for a in ("river", "engine")]
+    common = ["about", "because", "through", "which", "the", "of", "and"]
+    own = [(i, " ".join(rng.choices(kinds[i % 2], k=30) + rng.choices(common, k=30)), "en", "s", 0) for i in range(200)]
+    got = {r.doc_id: r.topic for r in mixing.sampled(spark.createDataFrame(own, DOCS)).collect()}
+    both = collections.Counter((got[i], i % 2) for i in got)
+    assert sum(max(both[t, 0], both[t, 1]) for t in {*got.values()}) > 190
+    rows = docs(spark).collect()
+    vec = {}
+    for r in rows:
+        h = [zlib.crc32(w.encode()) % mixing.DIMS for w in re.split(r"[\x20\x09-\x0D]+", (r.text or "").translate({c: c + 32 for c in range(65, 91)})) if len(w) >= mixing.LONG]
+        if h:
+            vec[r.doc_id] = np.bincount(h, minlength=mixing.DIMS) / len(h)
+    mean = {g: np.mean([vec[r.doc_id] for r in rows if r.lang == g and r.doc_id in vec], axis=0) for g in {r.lang for r in rows}}
+    x = np.array([vec[r.doc_id] - mean[r.lang] for r in rows if r.doc_id in vec])
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    c = np.eye(mixing.DIMS)[: mixing.TOPICS]
+    for _ in range(mixing.MOVES):
+        at = (x @ c.T).argmax(axis=1)
+        for k in set(at.tolist()):
+            m = x[at == k].mean(axis=0)
+            c[k] = np.round(m / np.linalg.norm(m), 6)
+    want = dict(zip([r.doc_id for r in rows if r.doc_id in vec], (x @ c.T).argmax(axis=1), strict=True))
+    topics = {r.doc_id: r.topic for r in mixing.sampled(docs(spark)).collect()}
+    assert sum(topics[d] != f"topic {k + 1}" for d, k in want.items()) <= 2 and all(topics[r.doc_id] == "none" for r in rows if r.doc_id not in vec)
+    assert min(collections.Counter(topics.values())[f"topic {k + 1}"] for k in range(mixing.TOPICS)) > 20
+
+
+def test_marginals_that_contradict_are_told(spark):
+    own = spark.createDataFrame([(1, "a b c", "en", "x", 0), (2, "a b c", "fr", "y", 0)], DOCS)
+    targets = {"source": spark.createDataFrame([("x", 0.9), ("y", 0.1)], "value string, share double"), "lang": spark.createDataFrame([("en", 0.1), ("fr", 0.9)], "value string, share double")}
+    assert not any(r.raked for r in mixing.sampled(own, targets=targets).collect())
+    assert all(r.raked for r in mixing.sampled(own).collect())
+    # the draw is the one that the hash of the id gives
+    got = mixing.sampled(docs(spark)).collect()
+    for r in got:
+        h = xxhash.xxh64_intdigest(r.doc_id.to_bytes(8, "little", signed=True), xxhash.xxh64_intdigest(mixing.SEED.to_bytes(4, "little"), 42))
+        assert r.kept == ((h >> 11) / (1 << 53) < r.probability)
+
+
 def test_mixing_edges(spark):
     got = {(r.doc_id): r for r in mixing.sampled(hard(spark, repeat=False)).collect()}
     assert len(got) == len(HARD) and got[0].n_tokens == 0 and got[5].n_tokens == 3 and got[0].lang == "?"

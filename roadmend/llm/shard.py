@@ -10,11 +10,14 @@ An empty table gives an empty result and a map whose slots are dealt evenly. Col
 from __future__ import annotations
 
 import heapq
+import uuid
 from dataclasses import dataclass, replace
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from roadmend.llm.common import shared_dir
+
 SLOTS = 8192
 #: Bytes that each record takes besides its text.
 OVERHEAD = 8
@@ -40,17 +43,28 @@ class SlotMap:
         """One row per slot, with the place in its shard at which the slot's rows begin."""
         at, rows = [0] * self.n_shards, []
         for i, (s, b, n) in enumerate(zip(self.shard, self.bytes, self.rows, strict=True)):
-            rows.append((self.version, i, s, b, n, at[s]))
+            rows.append((self.version, self.n_shards, i, s, b, n, at[s]))
             at[s] += n
-        return spark.createDataFrame(rows, "version int, virtual_slot int, shard int, slot_bytes long, slot_rows long, first_place long")
+        return spark.createDataFrame(rows, "version int, n_shards int, virtual_slot int, shard int, slot_bytes long, slot_rows long, first_place long")
 
     def save(self, spark: SparkSession, path: str) -> None:
-        self.frame(spark).coalesce(1).write.parquet(f"{path}/version={self.version}")
+        self.frame(spark).coalesce(1).write.mode("overwrite").parquet(f"{path}/version={self.version}")
+
+
+def versions(spark: SparkSession, path: str) -> list[int]:
+    """The versions that were written to the end, in order."""
+    jvm = spark.sparkContext._jvm
+    at = jvm.org.apache.hadoop.fs.Path(path)
+    fs = at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    if not fs.exists(at):
+        return []
+    found = [s.getPath() for s in fs.listStatus(at)]
+    return sorted(int(p.getName().partition("=")[2]) for p in found if p.getName().startswith("version=") and fs.exists(jvm.org.apache.hadoop.fs.Path(p, "_SUCCESS")))
 
 
 def load(spark: SparkSession, path: str, version: int) -> SlotMap:
     rows = spark.read.parquet(f"{path}/version={version}").orderBy("virtual_slot").collect()
-    return SlotMap(version, max(r.shard for r in rows) + 1, tuple(r.shard for r in rows), tuple(r.slot_bytes for r in rows), tuple(r.slot_rows for r in rows))
+    return SlotMap(version, rows[0].n_shards, tuple(r.shard for r in rows), tuple(r.slot_bytes for r in rows), tuple(r.slot_rows for r in rows))
 
 
 def deal(sizes: list[int], rows: list[int], n_shards: int) -> SlotMap:
@@ -108,30 +122,50 @@ def slots(docs: DataFrame, id_col: str, text_col: str, n_slots: int) -> DataFram
     return out.withColumn("virtual_slot", F.pmod(F.xxhash64(id_col, "text_crc32"), F.lit(n_slots)).cast("int"))
 
 
-def plan(slotted: DataFrame, n_shards: int, n_slots: int) -> SlotMap:
-    """The first map. What comes to the driver is a row per slot."""
-    sums = slotted.groupBy("virtual_slot").agg(F.sum("size").alias("b"), F.count("*").alias("n")).collect()
+def sums(slotted: DataFrame, n_slots: int) -> tuple[list[int], list[int]]:
+    """Bytes and rows of every slot; what comes to the driver is a row per slot."""
     size, rows = [0] * n_slots, [0] * n_slots
-    for r in sums:
+    for r in slotted.groupBy("virtual_slot").agg(F.sum("size").alias("b"), F.count("*").alias("n")).collect():
         size[r.virtual_slot], rows[r.virtual_slot] = r.b, r.n
-    return deal(size, rows, n_shards)
+    return size, rows
+
+
+def plan(slotted: DataFrame, n_shards: int, n_slots: int) -> SlotMap:
+    """The first map."""
+    return deal(*sums(slotted, n_slots), n_shards)
 
 
 def place(slotted: DataFrame, slot_map: SlotMap, id_col: str) -> DataFrame:
     """shard, and slot: the row's place in its shard, without gaps. Rows are ordered within a virtual slot only."""
     spark = slotted.sparkSession
     order = Window.partitionBy("virtual_slot").orderBy(id_col, "size", "text_crc32")
-    placed = slotted.drop("version", "shard", "slot_bytes", "slot_rows", "first_place", "slot").withColumn("_nth", F.row_number().over(order) - 1)
-    return placed.join(F.broadcast(slot_map.frame(spark)), "virtual_slot").withColumn("slot", F.col("first_place") + F.col("_nth")).drop("_nth", "first_place", "slot_bytes", "slot_rows")
+    placed = slotted.drop("version", "n_shards", "shard", "slot_bytes", "slot_rows", "first_place", "slot").withColumn("_nth", F.row_number().over(order) - 1)
+    return placed.join(F.broadcast(slot_map.frame(spark)), "virtual_slot").withColumn("slot", F.col("first_place") + F.col("_nth")).drop("_nth", "n_shards", "first_place", "slot_bytes", "slot_rows")
 
 
 def shard(docs: DataFrame, n_shards: int = 24, *, id_col: str = "doc_id", text_col: str = "text", n_slots: int = SLOTS, store: str | None = None) -> DataFrame:
-    """Deals ``docs`` to shards; ``store`` names a folder that keeps the map by version. The text itself isn't moved."""
+    """Deals ``docs`` to shards by the map that the folder ``store`` keeps, by default one of its own in the shared folder.
+
+    An empty folder gets version 1, dealt from the slots' bytes. Where a version is stored, the newest is measured anew over ``docs`` and edited: slots move from full
+    shards to empty ones, or to new shards if ``n_shards`` is larger, and the edited map is stored as the next version. Rows are placed by the map read back from the
+    store. The text itself isn't moved.
+    """
+    spark = docs.sparkSession
+    store = store or f"{shared_dir(spark)}/slot-map-{uuid.uuid4().hex}"
     slotted = slots(docs, id_col, text_col, n_slots).drop(text_col)
-    first = plan(slotted, n_shards, n_slots)
-    if store:
-        first.save(docs.sparkSession, store)
-    return place(slotted, first, id_col).withColumn("law", F.lit("bytes")).withColumn("grown_shard", F.lit(None).cast("int"))
+    known = versions(spark, store)
+    if not known:
+        now = plan(slotted, n_shards, n_slots)
+    else:
+        old = load(spark, store, known[-1])
+        if len(old.shard) != n_slots or n_shards < old.n_shards:
+            raise ValueError(f"the stored map has {len(old.shard)} slots and {old.n_shards} shards")
+        now = measured(old, *sums(slotted, n_slots))
+        while now.n_shards < n_shards:
+            now = grow(now)
+        now = replace(rebalance(now), version=old.version + 1)
+    now.save(spark, store)
+    return place(slotted, load(spark, store, now.version), id_col).withColumn("law", F.lit("bytes")).withColumn("grown_shard", F.lit(None).cast("int"))
 
 
 def digest(sharded: DataFrame, id_col: str = "doc_id") -> DataFrame:

@@ -352,7 +352,8 @@ def test_shards(spark):
     sizes = whole.groupby("shard")["size"].sum()
     assert len(sizes) == 24 and sizes.max() - sizes.min() < 0.01 * sizes.mean()
     text = {r.doc_id: r.text for r in docs(spark).collect()}
-    assert all(r.size == len(text[r.doc_id].encode()) + 8 and r.text_crc32 == zlib.crc32(text[r.doc_id].encode()) for r in whole[["doc_id", "text_crc32"]].assign(size=whole["size"]).itertuples() if isinstance(r.size, int))
+    sizes, crcs = whole["size"].tolist(), whole.text_crc32.tolist()
+    assert sizes == [len(text[d].encode()) + 8 for d in whole.doc_id] and crcs == [zlib.crc32(text[d].encode()) for d in whole.doc_id]
     assert shard.shard(docs(spark).where("false"), 24).count() == 0
 
 
@@ -372,6 +373,29 @@ def test_maps_are_versioned_and_edited(spark, tmp_path):
     assert sum(a != b for a, b in zip(again.shard, first.shard, strict=True)) < 200
 
 
+def test_the_stored_map_is_read_back_and_edited(spark, tmp_path):
+    """Each call stores a version; the next one moves only the slots that its map moves, and a larger number of shards takes slots into the new one only."""
+    store = f"file://{tmp_path}/map"
+    of = lambda df, n: shard.digest(shard.shard(df, n, store=store)).toPandas().set_index("doc_id")
+    first = of(docs(spark), 6)
+    heavier = docs(spark).withColumn("text", F.when(F.col("doc_id") % 3 == 0, F.concat("text", F.repeat(F.lit("x"), 5000))).otherwise(F.col("text")))
+    second = of(heavier, 6)
+    third = of(heavier, 7)
+    assert shard.versions(spark, store) == [1, 2, 3] and set(first.version) == {1} and set(second.version) == {2} and set(third.version) == {3}
+    one, two, three = (shard.load(spark, store, v) for v in (1, 2, 3))
+    assert two.n_shards == 6 and three.n_shards == 7 and len(one.shard) == shard.SLOTS
+    same = first.join(second, rsuffix="_2")
+    same = same[same.virtual_slot == same.virtual_slot_2]
+    moved = {i for i in range(shard.SLOTS) if one.shard[i] != two.shard[i]}
+    assert ((same["shard"] != same.shard_2) == same.virtual_slot.isin(moved)).all() and len(moved) < shard.SLOTS // 4
+    sizes = second.groupby("shard")["size"].sum()
+    assert sizes.max() - sizes.min() < 0.1 * sizes.mean()
+    grown = second.join(third, rsuffix="_3")
+    assert (grown["shard"] != grown.shard_3).sum() > 0 and (grown.shard_3 == 6).sum() > 0
+    with pytest.raises(ValueError):
+        shard.shard(heavier, 5, store=store)
+
+
 # 6
 
 

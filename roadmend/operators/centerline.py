@@ -81,8 +81,8 @@ def chain(found: DataFrame) -> DataFrame:
 
 
 def matched(roads: DataFrame, links: DataFrame, laid: DataFrame, cfg: Matching = Matching()) -> DataFrame:
-    """Crossings by all rules, with an id of their own for ties."""
-    return match.match_traces(links, roads, laid, cfg).withColumn("pid", F.col("trace_id") * 10_000 + F.col("seg_no"))
+    """Crossings by all rules, with their link as an id for ties."""
+    return match.match_traces(links, roads, laid, cfg).withColumn("pid", F.struct("trace_id", "seg_no"))
 
 
 def own_crossings(roads: DataFrame, links: DataFrame, laid: DataFrame, matching: Matching = Matching(), clustering: Clustering = Clustering(), separate: bool = True) -> DataFrame:
@@ -90,7 +90,7 @@ def own_crossings(roads: DataFrame, links: DataFrame, laid: DataFrame, matching:
     if not separate:
         return matched(roads, links, laid, matching).withColumn("u_own", F.lit(1.0))
     # the class rides on the profiles, so that crossings need not be shuffled by road to get it
-    classed = laid.join(neighbours.classify(neighbours.find(roads, laid)).select("road_id", "class_no"), "road_id", "left")
+    classed = laid.join(fcm.classed(neighbours.classify(neighbours.find(roads, laid))), "road_id", "left")
     return fcm.separate(matched(roads, links, classed, matching), cfg=clustering)
 
 

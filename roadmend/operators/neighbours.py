@@ -31,7 +31,7 @@ def side(found: DataFrame, min_profiles: int = 2) -> DataFrame:
 
 def classify(found: DataFrame, min_profiles: int = 2) -> DataFrame:
     """(road_id, n_neighbours, both_sides, class_no): 1 directed, neighbour left; 2 directed, right; 3 and 4 the same without direction;
-    null with neighbours on both sides."""
+    null with neighbours on both sides, which ``fcm.classed`` tells apart from none."""
     pairs = side(found, min_profiles).groupBy("road_id", "oneway").agg(F.count("*").alias("n_neighbours"), F.bool_or("on_left").alias("l"), F.bool_or(~F.col("on_left")).alias("r"))
     number = F.when(F.col("oneway"), 1).otherwise(3) + F.when(F.col("l"), 0).otherwise(1)
     both = F.col("l") & F.col("r")

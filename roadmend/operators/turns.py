@@ -22,15 +22,16 @@ def ends(roads: DataFrame, arriving: bool) -> DataFrame:
 
 
 def exits(roads: DataFrame) -> DataFrame:
-    """(node_id, in_road, out_road, turn_deg): which roads can be taken after which, by connectivity and direction; no U-turns."""
-    a = ends(roads, True).select("node_id", F.col("road_id").alias("in_road"), F.col("heading").alias("h_in"))
+    """(node_id, in_road, in_rev, out_road, turn_deg): which roads can be taken after which, by connectivity and direction; no U-turns. in_rev tells that the road is
+    driven against its vertices, so two roads that meet twice have an approach at either junction."""
+    a = ends(roads, True).select("node_id", F.col("road_id").alias("in_road"), F.col("rev").alias("in_rev"), F.col("heading").alias("h_in"))
     b = ends(roads, False).select("node_id", F.col("road_id").alias("out_road"), F.col("heading").alias("h_out"))
-    return a.join(b, "node_id").where("in_road <> out_road").select("node_id", "in_road", "out_road", geo.wrapped(F.col("h_out") - F.col("h_in")).alias("turn_deg"))
+    return a.join(b, "node_id").where("in_road <> out_road").select("node_id", "in_road", "in_rev", "out_road", geo.wrapped(F.col("h_out") - F.col("h_in")).alias("turn_deg"))
 
 
 def classify(found: DataFrame, straight_deg: float = STRAIGHT_DEG) -> DataFrame:
     """Adds movement: the flattest exit within the limit goes straight on, the others turn to their side."""
-    flattest = F.row_number().over(Window.partitionBy("node_id", "in_road").orderBy(F.abs("turn_deg"), "out_road"))
+    flattest = F.row_number().over(Window.partitionBy("node_id", "in_road", "in_rev").orderBy(F.abs("turn_deg"), "out_road"))
     straight = (F.col("_n") == 1) & (F.abs("turn_deg") <= straight_deg)
     return found.withColumn("_n", flattest).withColumn("movement", F.when(straight, "straight").when(F.col("turn_deg") > 0, "left").otherwise("right")).drop("_n")
 
@@ -42,19 +43,19 @@ def driven(crossings: DataFrame, trip: list[str]) -> DataFrame:
 
 
 def paths(crossings: DataFrame, link_across: str = "turn") -> DataFrame:
-    """(trace_id, road_id, next_road): the roads of a trip in order, each once per visit. ``link_across="turn"`` rejoins trips that were cut by a turn
+    """(trace_id, road_id, in_rev, next_road): the roads of a trip in order, each once per visit, and whether it was driven against its vertices. ``link_across="turn"`` rejoins trips that were cut by a turn
     only; ``"none"`` takes trips as they were cut."""
     key = ["trace_id", "gap_no" if link_across == "turn" else "trip_no"]
     crossings = driven(crossings, key)
     w = Window.partitionBy(*key).orderBy("seg_no", "part", "road_id", "prof_no")
     changed = crossings.withColumn("_was", F.lag("road_id").over(w)).where(F.col("_was").isNull() | (F.col("_was") != F.col("road_id")))
-    return changed.withColumn("next_road", F.lead("road_id").over(w)).select(*key, "seg_no", "road_id", "next_road")
+    return changed.withColumn("next_road", F.lead("road_id").over(w)).select(*key, "seg_no", "road_id", (F.col("cos_angle") < 0).alias("in_rev"), "next_road")
 
 
 def counts(found: DataFrame, moves: DataFrame) -> DataFrame:
     """(node_id, in_road, n_straight, n_left, n_right, has_straight, has_left, has_right) of each approach that has an exit."""
-    taken = found.where("next_road is not null").groupBy(F.col("road_id").alias("in_road"), F.col("next_road").alias("out_road")).agg(F.count("*").alias("n"))
-    every = moves.join(taken, ["in_road", "out_road"], "left").withColumn("n", F.coalesce("n", F.lit(0)))
+    taken = found.where("next_road is not null").groupBy(F.col("road_id").alias("in_road"), "in_rev", F.col("next_road").alias("out_road")).agg(F.count("*").alias("n"))
+    every = moves.join(taken, ["in_road", "in_rev", "out_road"], "left").withColumn("n", F.coalesce("n", F.lit(0)))
     of = lambda m: F.sum(F.when(F.col("movement") == m, F.col("n")).otherwise(0))
     has = lambda m: F.bool_or(F.col("movement") == m)
     return every.groupBy("node_id", "in_road").agg(*(of(m).alias(f"n_{m}") for m in ("straight", "left", "right")), *(has(m).alias(f"has_{m}") for m in ("straight", "left", "right")), F.count("*").alias("n_exits"))

@@ -5,6 +5,7 @@ from __future__ import annotations
 
 import math
 
+from roadmend.operators import fcm
 from roadmend.sources import fixtures
 from roadmend.sources.fixtures import duck
 
@@ -73,7 +74,7 @@ SELECT p.*, s.trace_id, s.gap_no, s.trip_no, s.seg_no, s.speed_kmh, s.len_m, (s.
        (s.ay - py) * tx - (s.ax - px) * ty AS la, (s.by_ - py) * tx - (s.bx - px) * ty AS lb
 FROM profiles p JOIN s ON px BETWEEN least(s.ax, s.bx) - 16 AND greatest(s.ax, s.bx) + 16 AND py BETWEEN least(s.ay, s.by_) - 16 AND greatest(s.ay, s.by_) + 16""",
     "found": """
-SELECT n.*, r.oneway, r.class, r.paired, -(la * (1 - a / (a - b)) + lb * (a / (a - b))) AS offset_m, (b - a) / len_m AS cosa, a / (a - b) AS part, trace_id * 10000 + seg_no AS pid
+SELECT n.*, r.oneway, r.class, r.paired, -(la * (1 - a / (a - b)) + lb * (a / (a - b))) AS offset_m, (b - a) / len_m AS cosa, a / (a - b) AS part, (trace_id, seg_no) AS pid
 FROM near n JOIN roads r USING (road_id) WHERE (a < 0) <> (b < 0) AND abs(la * (1 - a / (a - b)) + lb * (a / (a - b))) <= 15""",
 }
 
@@ -110,20 +111,45 @@ SELECT road_id, count(*) AS n_neighbours, bool_or(on_left) AND bool_or(NOT on_le
 SQL["neighbour_classes"] = chain(W | W_PROFILES | W_CLASSES, "SELECT * FROM classes")
 
 
-def fuzzy(src: str, rounds: int = 25, speed: bool = True, hard: bool = False, weight: str = "1e0") -> dict[str, str]:
-    """Two clusters per (road_id, prof_no) of ``src`` (pid, offset_m, speed_kmh): centres by a recursive query, then memberships (u_end)."""
-    v = "0e0" if not speed else "coalesce(speed_kmh * stddev_samp(offset_m) OVER w / nullif(stddev_samp(speed_kmh) OVER w, 0), 0)"
-    d = lambda i: f"((f_o - o{i}) * (f_o - o{i}) + (f_v - v{i}) * (f_v - v{i}))"
-    u = f"(CASE WHEN {d(1)} <= {d(2)} THEN 1e0 ELSE 0e0 END)" if hard else f"(CASE WHEN {d(1)} + {d(2)} = 0 THEN 0.5 ELSE {d(2)} / ({d(1)} + {d(2)}) END)"
+def fuzzy(src: str, rounds: int = 25, speed: bool = True, hard: bool = False, weight: str = "1e0", m: float = 2.0, tol: float = 0.0, order: str = "f_o, pid", start: str | None = None, tag: str = "") -> dict[str, str]:
+    """Two clusters per (road_id, prof_no) of ``src`` (pid, offset_m, speed_kmh): centres by a recursive query, then memberships (u_end).
+
+    ``weight`` counts rows, ``order`` says which rows are the first centres, ``start`` instead gives first memberships; ``tol`` ends a profile's rounds.
+    """
+    n = f"sum({weight}) OVER w"
+    dev = lambda x: f"sqrt(greatest((sum({weight} * {x} * {x}) OVER w - (sum({weight} * {x}) OVER w) * (sum({weight} * {x}) OVER w) / {n}) / nullif({n} - 1, 0), 0))"
+    so, sv = (dev("offset_m"), dev("speed_kmh")) if weight != "1e0" else ("stddev_samp(offset_m) OVER w", "stddev_samp(speed_kmh) OVER w")
+    v = "0e0" if not speed else f"coalesce(speed_kmh * {so} / nullif({sv}, 0), 0)"
+    d = lambda i, c: f"((f_o - {c}o{i}) * (f_o - {c}o{i}) + (f_v - {c}v{i}) * (f_v - {c}v{i}))"
+
+    def belongs(c: str = "") -> str:
+        a, b = d(1, c), d(2, c)
+        if hard:
+            return f"(CASE WHEN {a} <= {b} THEN 1e0 ELSE 0e0 END)"
+        if m == 2:
+            return f"(CASE WHEN {a} + {b} = 0 THEN 0.5 ELSE {b} / ({a} + {b}) END)"
+        return f"(CASE WHEN {a} = 0 AND {b} = 0 THEN 0.5 WHEN {a} = 0 THEN 1e0 WHEN {b} = 0 THEN 0e0 ELSE 1 / (1 + pow({a} / {b}, {1 / (m - 1)!r})) END)"
+
+    power = lambda u: f"({u} * {u} * {weight})" if m == 2 else f"(pow({u}, {m!r}) * {weight})"
     mean = lambda x, w, old: f"coalesce(sum({w} * {x}) / nullif(sum({w}), 0), any_value({old}))"
+    rest = "(1 - u)"
+    centres = ", ".join(f"{mean(x, power(u), f'{c}{i}')} AS {c}{i}" for i, u in ((1, "u"), (2, rest)) for c, x in (("o", "f_o"), ("v", "f_v")))
+    first = ", ".join(f"{f}({x} ORDER BY {order}) AS {c}{i}" for i, f in ((1, "first"), (2, "last")) for c, x in (("o", "f_o"), ("v", "f_v")))
+    was = ", ".join(f"any_value({c}{i}) AS p{c}{i}" for i in (1, 2) for c in "ov")
+    begin = f"SELECT road_id, prof_no, 0 AS it, {first}, {', '.join(f'0e0 AS p{c}{i}' for i in (1, 2) for c in 'ov')} FROM points{tag} GROUP BY 1, 2"
+    if start:
+        begin = f"SELECT road_id, prof_no, 1 AS it, {centres}, {', '.join(f'0e0 AS p{c}{i}' for i in (1, 2) for c in 'ov')} FROM (SELECT *, {start} AS u, 0e0 AS o1, 0e0 AS v1, 0e0 AS o2, 0e0 AS v2 FROM points{tag}) GROUP BY 1, 2"
+    stop = f" HAVING it = 0 OR max(abs(u - {belongs('p')})) >= {tol!r}" if tol else ""
+    inner = belongs()
     return {
-        "points": f"SELECT *, offset_m AS f_o, {v} AS f_v FROM {src} WINDOW w AS (PARTITION BY road_id, prof_no)",
-        "fit": f"""
-SELECT road_id, prof_no, 0 AS it, first(f_o ORDER BY f_o, pid) AS o1, first(f_v ORDER BY f_o, pid) AS v1, last(f_o ORDER BY f_o, pid) AS o2, last(f_v ORDER BY f_o, pid) AS v2 FROM points GROUP BY 1, 2
+        f"points{tag}": f"SELECT *, offset_m AS f_o, {v} AS f_v FROM {src} WINDOW w AS (PARTITION BY road_id, prof_no)",
+        f"fit{tag}": f"""
+{begin}
 UNION ALL
-SELECT road_id, prof_no, it + 1, {mean('f_o', 'u * u', 'o1')}, {mean('f_v', 'u * u', 'v1')}, {mean('f_o', '(1 - u) * (1 - u)', 'o2')}, {mean('f_v', '(1 - u) * (1 - u)', 'v2')}
-FROM (SELECT f.*, p.f_o, p.f_v, {u} AS u FROM fit f JOIN points p USING (road_id, prof_no) WHERE it < {rounds}) GROUP BY road_id, prof_no, it""",
-        "member": f"SELECT p.*, CASE WHEN o1 <= o2 THEN 1 - {u} ELSE {u} END AS u_end FROM points p JOIN fit f USING (road_id, prof_no) WHERE f.it = {rounds}",
+SELECT road_id, prof_no, it + 1, {centres}, {was}
+FROM (SELECT f.*, p.* EXCLUDE (road_id, prof_no), {inner} AS u FROM fit{tag} f JOIN points{tag} p USING (road_id, prof_no) WHERE it < {rounds}) GROUP BY road_id, prof_no, it{stop}""",
+        f"last{tag}": f"SELECT * FROM fit{tag} WHERE it = {rounds}" if not tol else f"SELECT * FROM fit{tag} QUALIFY it = max(it) OVER (PARTITION BY road_id, prof_no)",
+        f"member{tag}": f"SELECT p.*, f.it, least(o1, o2) AS c_start, greatest(o1, o2) AS c_end, CASE WHEN o1 <= o2 THEN 1 - {inner} ELSE {inner} END AS u_end FROM points{tag} p JOIN last{tag} f USING (road_id, prof_no)",
     }
 
 
@@ -213,14 +239,14 @@ SQL["junction_exits"] = chain(W, "SELECT node_id, in_road, out_road, movement FR
 
 def paths(number: str) -> dict[str, str]:
     return {
-        "driven": f"SELECT * FROM (SELECT *, max(prof_no) OVER w > min(prof_no) OVER w AS far FROM own WHERE NOT paired OR road_id < 300 WINDOW w AS (PARTITION BY trace_id, {number}, road_id)) WHERE far",
+        "driven": f"SELECT * FROM (SELECT *, max(prof_no) OVER w > min(prof_no) OVER w AS far FROM own JOIN (SELECT road_id FROM roads WHERE from_node IS NOT NULL AND to_node IS NOT NULL) USING (road_id) WINDOW w AS (PARTITION BY trace_id, {number}, road_id)) WHERE far",
         "visits": f"SELECT * FROM (SELECT *, lag(road_id) OVER w AS was FROM driven WINDOW w AS (PARTITION BY trace_id, {number} ORDER BY seg_no, part, road_id, prof_no)) WHERE was IS NULL OR was <> road_id",
-        "moves": f"SELECT road_id AS in_road, lead(road_id) OVER (PARTITION BY trace_id, {number} ORDER BY seg_no, part, road_id, prof_no) AS out_road FROM visits",
-        "taken": "SELECT in_road, out_road, count(*) AS n FROM moves WHERE out_road IS NOT NULL GROUP BY 1, 2",
+        "moves": f"SELECT road_id AS in_road, cosa < 0 AS in_rev, lead(road_id) OVER (PARTITION BY trace_id, {number} ORDER BY seg_no, part, road_id, prof_no) AS out_road FROM visits",
+        "taken": "SELECT in_road, in_rev, out_road, count(*) AS n FROM moves WHERE out_road IS NOT NULL GROUP BY 1, 2, 3",
         "turned": """
 SELECT node_id, in_road, cast(coalesce(sum(n) FILTER (movement = 'straight'), 0) AS bigint) AS n_straight, cast(coalesce(sum(n) FILTER (movement = 'left'), 0) AS bigint) AS n_left, cast(coalesce(sum(n) FILTER (movement = 'right'), 0) AS bigint) AS n_right,
        bool_or(movement = 'straight') AS has_straight, bool_or(movement = 'left') AS has_left, bool_or(movement = 'right') AS has_right, count(*) AS n_exits
-FROM true_exits LEFT JOIN taken USING (in_road, out_road) GROUP BY 1, 2""",
+FROM true_exits LEFT JOIN taken USING (in_road, in_rev, out_road) GROUP BY 1, 2""",
     }
 
 
@@ -290,3 +316,45 @@ SQL["fcm_velocity_ablation"] = " UNION ALL ".join("SELECT * FROM (" + chain(clos
 SQL["kmeans_profiles"] = chain(close() | fuzzy("close", hard=True), SCORE(more="", last="", src="(SELECT own, u_end > 0.5 AS hit FROM member)"))
 SQL["incremental_merge"] = chain({"d": D}, "SELECT road_id, prof_no, count(*) AS n, round(sum(offset_m), 4) AS s_o, round(sum(offset_m * offset_m), 4) AS ss_o, round(sum(speed_kmh), 4) AS s_v, round(sum(speed_kmh * speed_kmh), 4) AS ss_v, count(DISTINCT floor(offset_m / 0.25)) AS n_bins FROM d GROUP BY 1, 2")
 SQL["incremental_vertices"] = chain({"d": D, "e": "SELECT road_id, prof_no, avg(offset_m) OVER w AS m, stddev_samp(offset_m) OVER w AS s, (floor(offset_m / 0.25) + 0.5) * 0.25 AS mid FROM d WINDOW w AS (PARTITION BY road_id, prof_no)"}, f"SELECT road_id, prof_no, count(*) AS n, round(avg(mid), 6) AS offset_m, round(stddev_samp(mid), 6) AS sigma_m FROM e WHERE s IS NULL OR s = 0 OR abs(mid - m) <= {Z} * s GROUP BY 1, 2")
+
+CHANCE = f"cast((((pid % {fcm.PRIME}) + {fcm.PRIME}) % {fcm.PRIME} * {fcm.SPREAD} + {{seed}} * 104729) % {fcm.PRIME} AS bigint)"
+HIT = "(SELECT own, round(u_end, 6) > 0.5 AS hit FROM member)"
+SQL["fcm_init_ablation"] = " UNION ALL ".join(
+    "SELECT * FROM (" + chain(close() | fuzzy("close", rounds=rounds, order=f"{CHANCE.format(seed=seed)}, pid" if how == "random" else "f_o, pid", start=f"{CHANCE.format(seed=seed)} / {fcm.PRIME}e0" if how == "coefficients" else None), SCORE(more="", last=f", '{name}' AS init, {rounds} AS rounds", src=HIT)) + ")"
+    for name, how, seed in (("ends", "ends", 0), ("random 1", "random", 1), ("random 2", "random", 2), ("coefficients 1", "coefficients", 1)) for rounds in (1, 3, 25)
+)
+SQL["fcm_fuzzifier"] = " UNION ALL ".join("SELECT * FROM (" + chain(close() | fuzzy("close", m=m), f"SELECT {m!r} AS m, road_id, prof_no, count(*) AS n, round(sum(u_end), 3) AS weight_end FROM member GROUP BY 2, 3") + ")" for m in (1.5, 3.0))
+SQL["fcm_stopped"] = chain(close() | fuzzy("close", tol=1e-3, rounds=100), "SELECT road_id, prof_no, count(*) AS n, round(sum(u_end), 4) AS weight_end, round(max(c_start), 4) AS c_start, round(max(c_end), 4) AS c_end FROM member GROUP BY 1, 2")
+
+
+def cells(src: str, more: str = "", keep: str = "") -> str:
+    """Quarter metres and whole km/h of ``src`` with their counts, at their middles."""
+    return f"SELECT road_id, prof_no{keep}, bin_v AS pid, (bin_o + 0.5) * 0.25 AS offset_m, bin_v + 0.5 AS speed_kmh, count(*) AS n FROM (SELECT *, cast(floor(offset_m / 0.25) AS bigint) AS bin_o, cast(floor(speed_kmh) AS bigint) AS bin_v FROM {src}) {more} GROUP BY road_id, prof_no{keep}, bin_o, bin_v"
+
+
+BINNED = "SELECT road_id, prof_no, cast(sum(n) AS bigint) AS n, round(sum(n * u_end), 4) AS weight_end, round(max(c_start), 4) AS c_start, round(max(c_end), 4) AS c_end FROM member GROUP BY 1, 2"
+SQL["fcm_binned"] = SQL["incremental_cells"] = chain(close() | {"cells": cells("close")} | fuzzy("cells", weight="n"), BINNED)
+
+
+def after(batch: int) -> dict[str, str]:
+    """The map that all batches up to this one give: cells merged, close roads told apart, trimmed, scored."""
+    t = f"_{batch}"
+    return {
+        f"cells{t}": cells("own LEFT JOIN classes USING (road_id)", f"WHERE trace_id % 3 <= {batch}", ", class_no"),
+        **fuzzy(f"(SELECT * FROM cells{t} WHERE class_no IS NOT NULL)", weight="n", tag=t),
+        f"kept{t}": f"SELECT road_id, prof_no, offset_m, n FROM cells{t} WHERE class_no IS NULL UNION ALL SELECT road_id, prof_no, offset_m, n FROM member{t} WHERE CASE WHEN class_no IN (1, 3) THEN u_end ELSE 1 - u_end END > 0.5",
+        f"inliers{t}": f"""
+SELECT * FROM (SELECT *, sum(n * offset_m) OVER w / sum(n) OVER w AS m, sqrt(greatest((sum(n * offset_m * offset_m) OVER w - (sum(n * offset_m) OVER w) * (sum(n * offset_m) OVER w) / sum(n) OVER w) / nullif(sum(n) OVER w - 1, 0), 0)) AS sd
+               FROM kept{t} WINDOW w AS (PARTITION BY road_id, prof_no)) WHERE sd IS NULL OR sd = 0 OR abs(offset_m - m) <= {Z} * sd""",
+        f"vertices{t}": f"""
+SELECT p.road_id, p.prof_no, px + coalesce(o, 0) * ty AS x, py - coalesce(o, 0) * tx AS y, sd, k FROM profiles p LEFT JOIN (
+  SELECT road_id, prof_no, sum(n) AS k, sum(n * offset_m) / sum(n) AS o, sqrt(greatest((sum(n * offset_m * offset_m) - sum(n * offset_m) * sum(n * offset_m) / sum(n)) / nullif(sum(n) - 1, 0), 0)) AS sd FROM inliers{t} GROUP BY 1, 2) USING (road_id, prof_no)""",
+        f"lines{t}": f"SELECT * FROM (SELECT road_id, prof_no AS piece, x AS ax, y AS ay, lead(x) OVER w AS bx, lead(y) OVER w AS by_ FROM vertices{t} WINDOW w AS (PARTITION BY road_id ORDER BY prof_no)) WHERE bx IS NOT NULL",
+        **buffers(f"lines{t}", f"b{batch}"),
+    }
+
+
+SQL["incremental_map"] = chain(
+    W_OWN | W_CLASSES | TRUTH | after(0) | after(1) | after(2),
+    " UNION ALL ".join(f"SELECT {b + 1} AS batch, radius_m, n_inside, n_total, round(n_inside / n_total, 6) AS share, n_crossings, sigma_m FROM b{b}_score, (SELECT cast(sum(k) AS bigint) AS n_crossings, round(avg(sd), 3) AS sigma_m FROM vertices_{b})" for b in range(3)),
+)

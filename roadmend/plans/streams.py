@@ -26,27 +26,26 @@ def name() -> str:
 
 def stream_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Events and mean value per device and day; complete mode, so the last day is there too."""
-    got = trips.run_to_end(trips.counts(events(spark, sf_dir)), name(), "complete")
+    got = trips.run_to_end(trips.counts(events(spark, sf_dir)), "complete")
     return got.select(F.unix_micros("start").alias("start_us"), "trace_id", "n", F.round("mean_value", 6).alias("mean_value"))
 
 
 def stream_sliding(spark: SparkSession, sf_dir: str) -> DataFrame:
-    got = trips.run_to_end(trips.counts(events(spark, sf_dir), "1 day", "6 hours"), name(), "complete")
+    got = trips.run_to_end(trips.counts(events(spark, sf_dir), "1 day", "6 hours"), "complete")
     return got.select(F.unix_micros("start").alias("start_us"), "trace_id", "n")
 
 
 def stream_sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
-    got = trips.run_to_end(trips.sessions(events(spark, sf_dir)), name(), "complete")
+    got = trips.run_to_end(trips.sessions(events(spark, sf_dir)), "complete")
     return got.select(F.unix_micros("start").alias("start_us"), "trace_id", "n")
 
 
 def stream_trips(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The online trip splitter over the logger's fixes, written to the shared folder first as a source of files."""
-    base = spark.sparkContext.getConf().get("spark.checkpoint.dir") or "/tmp/roadmend"
-    path = f"{base.rstrip('/')}/fixes-{uuid.uuid4().hex}"
+    path = f"{shared(spark)}/fixes-{uuid.uuid4().hex}"
     fixes = fixtures.logger(spark, sf_dir).select("trace_id", "seq", F.col("ts_true").cast("timestamp").alias("ts"), "x", "y")
     fixes.repartition(4, "trace_id").sortWithinPartitions("trace_id", "seq").write.parquet(path)
-    links = trips.run_to_end(trips.split_trips(trips.read(spark, path)), name())
+    links = trips.run_to_end(trips.split_trips(trips.read(spark, path)))
     return links.groupBy("trace_id", "trip_no").agg(F.count("*").alias("n_links"), F.round(F.sum("len_m"), 3).alias("metres"))
 
 

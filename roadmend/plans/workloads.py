@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from collections.abc import Callable
 from dataclasses import replace
@@ -11,9 +10,10 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from roadmend.config import Cleaning, Lanes, Matching, Trimming
+from roadmend.config import Cleaning, Clustering, Lanes, Matching, Trimming
 from roadmend.operators import centerline, evaluate, fcm, incremental, lanes, match, neighbours, prep, profiles, turns
 from roadmend.sources import fixtures
+from roadmend.sources.io import shared
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -89,7 +89,7 @@ def crossings_of(spark: SparkSession, sf_dir: str, cfg: Matching = Matching(), r
     """Roads, profiles, and crossings by the distance rule with the roads' attributes."""
     roads = fixtures.prior_roads(spark, sf_dir) if roads is None else roads
     laid = profiles.lay(roads, cfg)
-    found = match.candidates(world_links(spark, sf_dir), laid, cfg).withColumn("pid", F.col("trace_id") * 10_000 + F.col("seg_no"))
+    found = match.candidates(world_links(spark, sf_dir), laid, cfg).withColumn("pid", F.struct("trace_id", "seg_no"))
     return roads, laid, found.join(roads.select("road_id", "oneway", "class"), "road_id")
 
 
@@ -166,10 +166,14 @@ def neighbour_classes(spark: SparkSession, sf_dir: str) -> DataFrame:
 # Centrelines.
 
 
+#: Rounds that SQL can repeat: as many for each profile.
+FIXED = Clustering(tol=0.0, max_iter=25)
+
+
 def own_world(spark: SparkSession, sf_dir: str, separate: bool = True) -> tuple[DataFrame, DataFrame, DataFrame]:
     roads = fixtures.prior_roads(spark, sf_dir)
     laid = profiles.lay(roads)
-    return roads, laid, centerline.own_crossings(roads, world_links(spark, sf_dir), laid, separate=separate)
+    return roads, laid, centerline.own_crossings(roads, world_links(spark, sf_dir), laid, clustering=FIXED, separate=separate)
 
 
 def refined(spark: SparkSession, sf_dir: str, separate: bool = True, trimming: Trimming = Trimming()) -> tuple[DataFrame, DataFrame, DataFrame]:
@@ -217,10 +221,9 @@ def buffer_pivot(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def written(df: DataFrame) -> DataFrame:
-    """``df`` as a table in the session's shared folder, where one is configured."""
+    """``df`` as a table in the session's shared folder."""
     spark = df.sparkSession
-    base = spark.sparkContext.getConf().get("spark.checkpoint.dir") or f"{tempfile.gettempdir()}/roadmend"
-    path = f"{base.rstrip('/')}/round-{uuid.uuid4().hex}"
+    path = f"{shared(spark)}/round-{uuid.uuid4().hex}"
     df.write.parquet(path)
     return spark.read.parquet(path)
 
@@ -263,7 +266,8 @@ def rmse_by_method(spark: SparkSession, sf_dir: str) -> DataFrame:
 def world_paths(spark: SparkSession, sf_dir: str, link_across: str = "turn") -> tuple[DataFrame, DataFrame]:
     roads, _, found = crossings_of(spark, sf_dir)
     own = found.where(match.accepts(Matching(), F.col("cos_angle"), F.col("oneway")))
-    inner = own.join(roads.where("not paired or road_id < 300").select("road_id"), "road_id")
+    # roads that no junction ends on take part in no turn
+    inner = own.join(roads.where("from_node is not null and to_node is not null").select("road_id"), "road_id")
     return turns.paths(inner, link_across), turns.classify(turns.exits(roads))
 
 
@@ -440,11 +444,11 @@ def fcm_velocity_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query
 def fcm_init_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Where the rounds begin: the ends of the profile, or crossings that a seeded hash picks."""
+    """Where the rounds begin: the ends of the profile, crossings that a seed picks, or random coefficients."""
     out = None
-    for name, how, seed in (("ends", "ends", 0), ("random 1", "random", 1), ("random 2", "random", 2)):
+    for name, how, seed in (("ends", "ends", 0), ("random 1", "random", 1), ("random 2", "random", 2), ("coefficients 1", "coefficients", 1)):
         for rounds in (1, 3, 25):
-            one = scored(fcm.fit_profiles(close(spark, sf_dir), init=how, seed=seed, rounds=rounds), F.col("u_end") > 0.5).withColumns({"init": F.lit(name), "rounds": F.lit(rounds)})
+            one = scored(fcm.fit_profiles(close(spark, sf_dir), init=how, seed=seed, rounds=rounds), F.round("u_end", 6) > 0.5).withColumns({"init": F.lit(name), "rounds": F.lit(rounds)})
             out = one if out is None else out.unionByName(one)
     return out
 
@@ -466,6 +470,20 @@ def fcm_tolerance(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fcm.fit_groups(close(spark, sf_dir), c=3).groupBy("road_id", "prof_no").agg(F.count("*").alias("n"), F.max("rounds").alias("rounds"))
 
 
+@query
+def fcm_fuzzifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Fuzzifiers other than two."""
+    fit = lambda m: fcm.fit_profiles(close(spark, sf_dir), m=m).groupBy("road_id", "prof_no").agg(F.count("*").alias("n"), F.round(F.sum("u_end"), 3).alias("weight_end")).withColumn("m", F.lit(m))
+    return fit(1.5).unionByName(fit(3.0))
+
+
+@query
+def fcm_stopped(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Each profile's rounds end when no coefficient changes by a thousandth."""
+    got = fcm.fit_profiles(close(spark, sf_dir), tol=1e-3, rounds=100).groupBy("road_id", "prof_no")
+    return got.agg(F.count("*").alias("n"), *(F.round(f("u_end" if n == "weight_end" else n), 4).alias(n) for n, f in (("weight_end", F.sum), ("c_start", F.max), ("c_end", F.max))))
+
+
 @query
 def fcm_vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Global clustering of vectors: purity of fuzzy c-means and of k-means against the labels."""
@@ -507,3 +525,21 @@ def incremental_cells(spark: SparkSession, sf_dir: str) -> DataFrame:
     merged = incremental.merge_cells(incremental.to_cells(d.where("half = 0")), incremental.to_cells(d.where("half <> 0")))
     got = fcm.fit_cells(merged, bin_m=incremental.BIN_M)
     return got.groupBy("road_id", "prof_no").agg(F.sum("n").alias("n"), F.round(F.sum(F.col("n") * F.col("u_end")), 4).alias("weight_end"), F.round(F.max("c_start"), 4).alias("c_start"), F.round(F.max("c_end"), 4).alias("c_end"))
+
+
+@query
+def incremental_map(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The map after each of three batches of trips, from a state on disk that each batch is merged into: shares within the radii, crossings, deviation."""
+    roads, laid, found = crossings_of(spark, sf_dir)
+    laid = incremental.tile_of(laid, 1000.0)
+    own = written(found.where(match.accepts(Matching(), F.col("cos_angle"), F.col("oneway"))).select("road_id", "prof_no", "trace_id", "offset_m", "speed_kmh").join(laid.select("road_id", "prof_no", "tile"), ["road_id", "prof_no"]))
+    classes, reference = written(neighbours.classify(neighbours.find(roads, laid.drop("tile")))), fixtures.true_roads(spark, sf_dir)
+    path, out = f"{shared(spark)}/map-{uuid.uuid4().hex}", None
+    for number in (1, 2, 3):
+        incremental.merge_into(path, incremental.to_cells(own.where(F.col("trace_id") % 3 == number - 1), keys=["tile", *incremental.KEYS]), number)
+        vertices = written(incremental.refined(incremental.state_at(spark, path), laid, classes, FIXED))
+        score = evaluate.buffer_share(centerline.chain(vertices), reference)
+        about = vertices.agg(F.sum("n").alias("n_crossings"), F.round(F.avg("sigma_m"), 3).alias("sigma_m"))
+        one = score.join(F.broadcast(about)).select(F.lit(number).alias("batch"), "radius_m", "n_inside", "n_total", F.round("share", 6).alias("share"), "n_crossings", "sigma_m")
+        out = one if out is None else out.unionByName(one)
+    return out

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import tempfile
 import struct
 import xml.etree.ElementTree as ET
 from collections.abc import Iterator
@@ -91,3 +92,12 @@ class TraceReader(DataSourceReader):
         for seq, p in enumerate(e for e in ET.parse(path).iter() if e.tag.rpartition("}")[2] == "trkpt"):
             when = next((c.text for c in p if c.tag.rpartition("}")[2] == "time"), None)
             yield trace, seq, float(p.get("lon")), float(p.get("lat")), when
+
+
+def shared(spark: SparkSession) -> str:
+    """The folder that the driver and all executors see; a temporary one only where none is configured, as in tests."""
+    found = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.sparkContext.getCheckpointDir()
+    if not found:
+        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="roadmend-"))
+        found = spark.sparkContext.getCheckpointDir()
+    return found.rstrip("/")

@@ -7,6 +7,7 @@ trip splitter keeps, per trace, its last fix, heading and trip number, which a t
 from __future__ import annotations
 
 import math
+import uuid
 from collections.abc import Iterator
 
 import pandas as pd
@@ -16,6 +17,7 @@ from pyspark.sql import types as T
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from roadmend.operators import incremental
+from roadmend.sources.io import shared
 
 FIX = T.StructType([T.StructField("trace_id", T.LongType()), T.StructField("seq", T.LongType()), T.StructField("ts", T.TimestampType()), T.StructField("x", T.DoubleType()), T.StructField("y", T.DoubleType())])
 LINK = "trace_id long, trip_no long, seq long, ax double, ay double, bx double, by double, len_m double, heading_deg double"
@@ -98,40 +100,27 @@ def split_trips(fixes: DataFrame, max_gap_m: float = 300.0, max_turn_deg: float
 
 
 def running_map(crossings: DataFrame, path: str, checkpoint: str, **trigger):
-    """Merges each micro-batch's crossings into the state table at ``path``. A batch that was merged before a restart isn't merged again: the
-    table carries the number of the last batch in its name."""
+    """Merges each micro-batch's crossings into the state table at ``path``, tile by tile where they name one. A batch that was merged before a restart isn't merged again."""
+    keys = [*(["tile"] if "tile" in crossings.columns else []), *incremental.KEYS]
 
     def merge(batch: DataFrame, number: int) -> None:
-        spark = batch.sparkSession
-        fs, done = versions(spark, path)
-        if done and done[-1] >= number:
-            return
-        new = incremental.to_state(batch)
-        if done:
-            new = incremental.merge(spark.read.parquet(f"{path}/b{done[-1]}"), new)
-        new.write.mode("overwrite").parquet(f"{path}/b{number}")
-        for old in done[:-1]:
-            fs.delete(spark.sparkContext._jvm.org.apache.hadoop.fs.Path(f"{path}/b{old}"), True)
+        incremental.merge_into(path, incremental.to_state(batch, keys=keys), number)
 
     return crossings.writeStream.foreachBatch(merge).option("checkpointLocation", checkpoint).trigger(**(trigger or {"availableNow": True})).start()
 
 
-def versions(spark: SparkSession, path: str):
-    """The file system of ``path`` and the numbers of the batches written there whole."""
-    hadoop = spark.sparkContext._jvm.org.apache.hadoop.fs.Path
-    fs = hadoop(path).getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
-    if not fs.exists(hadoop(path)):
-        return fs, []
-    names = [s.getPath().getName() for s in fs.listStatus(hadoop(path)) if fs.exists(hadoop(s.getPath().toString() + "/_SUCCESS"))]
-    return fs, sorted(int(n[1:]) for n in names if n.startswith("b"))
-
-
-def state_at(spark: SparkSession, path: str) -> DataFrame:
-    return spark.read.parquet(f"{path}/b{versions(spark, path)[1][-1]}")
+def run_to_end(df: DataFrame, mode: str = "append") -> DataFrame:
+    """Runs a stream over what is there now and reads back what it wrote as files in the shared folder: each batch's rows, or in complete mode the last batch's. No
+    rows pass through the driver, and a batch that runs again overwrites its own files."""
+    spark = df.sparkSession
+    path = f"{shared(spark)}/stream-{uuid.uuid4().hex}"
+    written: list[int] = []
 
+    def sink(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/batch={number}")
+        written.append(number)
 
-def run_to_end(df: DataFrame, name: str, mode: str = "append") -> DataFrame:
-    """Runs a stream over what is there now and returns its rows; for tests and small results."""
-    query = df.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
-    query.awaitTermination()
-    return df.sparkSession.table(name)
+    df.writeStream.foreachBatch(sink).outputMode(mode).option("checkpointLocation", f"{path}-progress").trigger(availableNow=True).start().awaitTermination()
+    if not written:
+        return spark.createDataFrame([], df.schema)
+    return spark.read.schema(df.schema).parquet(*(f"{path}/batch={n}" for n in (written[-1:] if mode == "complete" else sorted(set(written)))))

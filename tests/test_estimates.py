@@ -1,5 +1,7 @@
 """Clustering, centrelines, lanes, scores and increments: invariants, edges, planted truth."""
 
+from dataclasses import replace
+
 import numpy as np
 import pytest
 from conftest import DATA
@@ -169,12 +171,56 @@ def test_batches_merge_in_any_order(spark):
     assert np.mean([abs(exact[r.road_id, r.prof_no] - r.offset_m) for r in binned]) < 0.2
 
 
-def test_state_table_grows_by_versions(spark, tmp_path):
-    d = fixtures.crossings(spark, SF)
-    for k in range(3):
-        incremental.merge_into(str(tmp_path / "state"), incremental.to_state(d.where(F.col("nid") % 3 == k)))
-    assert sorted(p.name for p in (tmp_path / "state").iterdir()) == ["v2", "v3"]
-    assert spark.read.parquet(str(tmp_path / "state/v3")).agg(F.sum("n")).first()[0] == d.count()
+def test_a_batch_rewrites_its_own_tiles_and_survives_a_crash(spark, tmp_path):
+    d = fixtures.crossings(spark, SF).withColumn("tile", F.concat(F.lit("t"), F.col("road_id") % 4))
+    path, keys = str(tmp_path / "state"), ["tile", *incremental.KEYS]
+    batch = lambda k, where="true": incremental.to_state(d.where(F.col("nid") % 3 == k).where(where), keys=keys)
+    incremental.merge_into(path, batch(0), 1)
+    incremental.merge_into(path, batch(1, "tile = 't1'"), 2)
+    assert sorted(p.name for p in (tmp_path / "state/data/batch=2").iterdir() if p.is_dir()) == ["tile=t1"]
+    names = {(r.tile, r.batch) for r in spark.read.parquet(f"{path}/manifest/v2").collect()}
+    assert names == {("t0", 1), ("t1", 2), ("t2", 1), ("t3", 1)}
+    # a batch whose data is there but not its manifest
+    batch(2).where("false").write.parquet(f"{path}/data/batch=3/tile=t1")
+    (tmp_path / "state/manifest/v3").mkdir()
+    key = lambda s: sorted((r.road_id, r.prof_no, r.n, round(r.s_o, 6)) for r in s.collect())
+    assert key(incremental.state_at(spark, path)) == key(incremental.to_state(d.where("nid % 3 = 0 or nid % 3 = 1 and tile = 't1'")))
+    for _ in range(2):  # the second call is of a batch that is merged already
+        incremental.merge_into(path, batch(2), 3)
+        assert key(incremental.state_at(spark, path)) == key(incremental.to_state(d.where("nid % 3 in (0, 2) or nid % 3 = 1 and tile = 't1'")))
+
+
+def test_separation_obeys_its_settings(spark):
+    """Against the in-memory form, for fuzzifiers, tolerances and rounds; crossings without a speed or an offset have a defined place."""
+    rng = np.random.default_rng(4)
+    o, v = np.concatenate([rng.normal(-4, 1.5, 60), rng.normal(4, 1.5, 40)]), np.concatenate([rng.normal(50, 5, 60), rng.normal(90, 5, 40)])
+    df = crossings(spark, list(zip(o.tolist(), v.tolist(), strict=True)))
+    x = np.column_stack([o, v * o.std(ddof=1) / v.std(ddof=1)])
+    start = x[[o.argmin(), o.argmax()]]
+    seen = set()
+    for cfg in (Clustering(), Clustering(m=1.5), Clustering(m=3.0), Clustering(tol=0.05), Clustering(tol=0.0, max_iter=1)):
+        c, u, _ = fcm.fit(x, start, cfg)
+        order = np.argsort(c[:, 0])
+        got = sorted((r.pid, r.u_end) for r in fcm.separate(df.withColumn("class_no", F.lit(1)), cfg=replace(cfg, min_membership=-1.0)).collect())
+        assert np.allclose([g[1] for g in got], u[:, order[1]], atol=1e-9)
+        seen.add(round(sum(g[1] for g in got), 6))
+    assert len(seen) == 5
+    holes = df.select("road_id", "prof_no", "pid", F.when(F.col("pid") != 3, F.col("offset_m")).alias("offset_m"), F.when(F.col("pid") != 90, F.col("speed_kmh")).alias("speed_kmh"))
+    got = {r.pid: r for r in fcm.fit_profiles(holes).collect()}
+    assert got[3].u_end is None and got[90].u_end is not None and len(got) == 100
+    folded = {r.pid: r.u_end for r in fcm.fit_by_expression(holes).collect()}
+    assert set(folded) == set(got) - {3} and all(abs(folded[p] - got[p].u_end) < 1e-6 for p in folded)
+    assert fcm.fit_groups(holes).count() == 99
+
+
+def test_roads_between_two_neighbours_keep_the_middle(spark):
+    rng = np.random.default_rng(5)
+    o = np.concatenate([rng.normal(-9, 0.8, 40), rng.normal(0, 0.8, 40), rng.normal(9, 0.8, 40)])
+    df = crossings(spark, [(x, 60.0) for x in o.tolist()])
+    both = spark.createDataFrame([(1, 2, True, None)], "road_id long, n_neighbours long, both_sides boolean, class_no long")
+    kept = {r.pid for r in fcm.separate(df, both).collect()}
+    assert kept == {r.pid for r in df.where("offset_m between -4.5 and 4.5").collect()}
+    assert {r.pid for r in fcm.separate(df, both, bin_m=0.1).collect()} == kept
 
 
 def test_a_second_round_moves_roads_closer(spark):

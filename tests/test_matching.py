@@ -52,7 +52,7 @@ def test_angle_limit(spark, deg, kept):
     laid = profiles.lay(road(spark, (0, 0), (40, 0)), Matching(spacing_m=20))
     t = math.tan(math.radians(deg))
     found = match.match_traces(links(spark, (10, -10 * t, 30, 10 * t)), road(spark, (0, 0), (40, 0)), laid)
-    assert (found.where("prof_no = 1").count() == 1) is kept or deg == 20.0
+    assert (found.where("prof_no = 1").count() == 1) is kept
 
 
 def test_directed_roads_take_their_direction_only(spark):

@@ -47,7 +47,7 @@ def test_splitter_in_small_batches_and_after_a_restart(spark, tmp_path):
 def test_repeats_go_once_and_late_rows_are_dropped(spark, tmp_path):
     base = fixes(spark).select("trace_id", "seq", "ts", "x", "y")
     base.unionByName(base.where("seq % 53 = 0")).coalesce(1).write.parquet(str(tmp_path / "a"))
-    got = trips.run_to_end(trips.deduplicated(trips.read(spark, str(tmp_path / "a")), ["trace_id", "seq"]), "dedup")
+    got = trips.run_to_end(trips.deduplicated(trips.read(spark, str(tmp_path / "a")), ["trace_id", "seq"]))
     assert got.count() == base.count()
     base.where("ts > '2024-01-20'").coalesce(1).write.parquet(str(tmp_path / "b"))
     late = trips.counts(trips.read(spark, str(tmp_path / "b"), files_per_batch=1), late="1 hour")
@@ -67,17 +67,17 @@ def test_running_map_merges_each_batch_once(spark, tmp_path):
     trips.running_map(stream, str(tmp_path / "map"), str(tmp_path / "check")).awaitTermination()
     trips.running_map(stream, str(tmp_path / "map"), str(tmp_path / "check")).awaitTermination()
     key = lambda s: sorted((r.road_id, r.prof_no, r.n, round(r.s_o, 6)) for r in s.collect())
-    assert key(trips.state_at(spark, str(tmp_path / "map"))) == key(incremental.to_state(d))
+    assert key(incremental.state_at(spark, str(tmp_path / "map"))) == key(incremental.to_state(d))
 
 
 def test_stream_meets_map_and_stream(spark, tmp_path):
     fixes(spark).drop("part").coalesce(1).write.parquet(str(tmp_path / "a"))
     laid = spark.createDataFrame([(1, 0, 10.0, 10.0)], "road_id long, prof_no long, px double, py double")
-    near = trips.run_to_end(trips.near_profiles(trips.read(spark, str(tmp_path / "a")), laid), "near")
+    near = trips.run_to_end(trips.near_profiles(trips.read(spark, str(tmp_path / "a")), laid))
     want = fixes(spark).where("floor(x / 60) = 0 and floor(y / 60) = 0").count()
     assert near.count() == want
     with_cell = lambda: trips.read(spark, str(tmp_path / "a")).withColumn("cell", F.floor(F.col("x") / 500))
-    met = trips.run_to_end(trips.meetings(with_cell(), with_cell()), "met")
+    met = trips.run_to_end(trips.meetings(with_cell(), with_cell()))
     assert met.where("abs(unix_micros(a_ts) - unix_micros(b_ts)) > 600000000").count() == 0
 
 

@@ -329,7 +329,7 @@ SQL["fcm_stopped"] = chain(close() | fuzzy("close", tol=1e-3, rounds=100), "SELE
 
 def cells(src: str, more: str = "", keep: str = "") -> str:
     """Quarter metres and whole km/h of ``src`` with their counts, at their middles."""
-    return f"SELECT road_id, prof_no{keep}, bin_v AS pid, (bin_o + 0.5) * 0.25 AS offset_m, bin_v + 0.5 AS speed_kmh, count(*) AS n FROM (SELECT *, cast(floor(offset_m / 0.25) AS bigint) AS bin_o, cast(floor(speed_kmh) AS bigint) AS bin_v FROM {src}) {more} GROUP BY road_id, prof_no{keep}, bin_o, bin_v"
+    return f"SELECT road_id, prof_no{keep}, bin_v AS pid, (bin_o + 0.5e0) * 0.25e0 AS offset_m, bin_v + 0.5e0 AS speed_kmh, count(*) AS n FROM (SELECT *, cast(floor(offset_m / 0.25) AS bigint) AS bin_o, cast(floor(speed_kmh) AS bigint) AS bin_v FROM {src}) {more} GROUP BY road_id, prof_no{keep}, bin_o, bin_v"
 
 
 BINNED = "SELECT road_id, prof_no, cast(sum(n) AS bigint) AS n, round(sum(n * u_end), 4) AS weight_end, round(max(c_start), 4) AS c_start, round(max(c_end), 4) AS c_end FROM member GROUP BY 1, 2"
@@ -348,7 +348,7 @@ SELECT * FROM (SELECT *, sum(n * offset_m) OVER w / sum(n) OVER w AS m, sqrt(gre
                FROM kept{t} WINDOW w AS (PARTITION BY road_id, prof_no)) WHERE sd IS NULL OR sd = 0 OR abs(offset_m - m) <= {Z} * sd""",
         f"vertices{t}": f"""
 SELECT p.road_id, p.prof_no, px + coalesce(o, 0) * ty AS x, py - coalesce(o, 0) * tx AS y, sd, k FROM profiles p LEFT JOIN (
-  SELECT road_id, prof_no, sum(n) AS k, sum(n * offset_m) / sum(n) AS o, sqrt(greatest((sum(n * offset_m * offset_m) - sum(n * offset_m) * sum(n * offset_m) / sum(n)) / nullif(sum(n) - 1, 0), 0)) AS sd FROM inliers{t} GROUP BY 1, 2) USING (road_id, prof_no)""",
+  SELECT road_id, prof_no, sum(n) AS k, sum(n * offset_m) / sum(n) AS o, CASE WHEN sum(n) > 1 THEN sqrt(greatest((sum(n * offset_m * offset_m) - sum(n * offset_m) * sum(n * offset_m) / sum(n)) / nullif(sum(n) - 1, 0), 0)) END AS sd FROM inliers{t} GROUP BY 1, 2) USING (road_id, prof_no)""",
         f"lines{t}": f"SELECT * FROM (SELECT road_id, prof_no AS piece, x AS ax, y AS ay, lead(x) OVER w AS bx, lead(y) OVER w AS by_ FROM vertices{t} WINDOW w AS (PARTITION BY road_id ORDER BY prof_no)) WHERE bx IS NOT NULL",
         **buffers(f"lines{t}", f"b{batch}"),
     }

@@ -27,11 +27,13 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from roadmend.llm.common import LOWER, encoded, settle
+from roadmend.llm.common import LOWER, discard, encoded, settle
 
 HEAD, CLASSES, MOST, KNOWN, TAIL_ROUNDS = 1000, 64, 250, 100_000, 2
 #: Longest known word in bytes, words or contexts that a task counts before it sends them, rounds of the head's exchange at most.
 LONGEST, AT_ONCE, ROUNDS = 64, 200_000, 30
+#: Rows that the pairs of classes are spread over when they are summed.
+GRID = 256
 #: Added to each word's count, and the weight of the classes' own shares in each transition.
 ADD, BACK = 0.5, 50.0
 
@@ -181,8 +183,8 @@ def square(pairs: DataFrame, size: int) -> np.ndarray:
 
 
 def contexts(coded: DataFrame, cls: np.ndarray, classes: int, first: int) -> DataFrame:
-    """(word, context, n): what stands before (context below the number of symbols) and after the known words from number ``first`` on; and the pairs of classes, under word -1.
-    The symbols are the classes, then any word without one, then the end."""
+    """(word, c): how often what stands before (contexts below the number of symbols) and after the known words from number ``first`` on; and the pairs of classes, spread over
+    words below zero. The symbols are the classes, then any word without one, then the end."""
     size = classes + 2
     sent = coded.sparkSession.sparkContext.broadcast(cls)
 
@@ -208,13 +210,22 @@ def contexts(coded: DataFrame, cls: np.ndarray, classes: int, first: int) -> Dat
         if keys:
             yield send()
         at = np.flatnonzero(pairs)
-        yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), -1), pa.int32()), pa.array(at, pa.int32()), pa.array(pairs[at])], names=["word", "context", "n"])
+        yield pa.RecordBatch.from_arrays([pa.array(-1 - at % GRID, pa.int32()), pa.array(at, pa.int32()), pa.array(pairs[at])], names=["word", "context", "n"])
 
-    return settle(summed(coded.where("not held_out").select("numbers").mapInArrow(run, "word int, context int, n long"), ["word", "context"]), "contexts")
+    return settle(listed(coded.where("not held_out").select("numbers").mapInArrow(run, "word int, context int, n long")), "contexts")
+
+
+def listed(parts: DataFrame) -> DataFrame:
+    """(word, c) from partial sums (word, context, n): one shuffle, by word. A word has no more contexts than there are symbols on either side."""
+    return summed(parts.repartition("word"), ["word", "context"]).groupBy("word").agg(F.collect_list(F.struct("context", "n")).alias("c"))
+
+
+def grid_of(table: DataFrame, classes: int) -> np.ndarray:
+    return square(table.where("word < 0").select(F.inline("c")).toDF("pair", "n"), classes + 2)
 
 
 def rare_contexts(coded: DataFrame, cls: np.ndarray, classes: int) -> DataFrame:
-    """(word, context, n) of the rare words of training texts; another rare word is a context without a class."""
+    """(word, c) of the rare words of training texts; another rare word is a context without a class."""
     size = classes + 2
     sent = coded.sparkSession.sparkContext.broadcast(cls)
 
@@ -241,7 +252,7 @@ def rare_contexts(coded: DataFrame, cls: np.ndarray, classes: int) -> DataFrame:
                     yield send()
         yield send()
 
-    return summed(coded.where("not held_out").select("numbers", "rare").mapInArrow(run, "word binary, context int, n long"), ["word", "context"])
+    return listed(coded.where("not held_out").select("numbers", "rare").mapInArrow(run, "word binary, context int, n long"))
 
 
 def gains(at: np.ndarray, context: np.ndarray, n: np.ndarray, words: int, was: np.ndarray, grid: np.ndarray, classes: int) -> np.ndarray:
@@ -266,7 +277,6 @@ def gains(at: np.ndarray, context: np.ndarray, n: np.ndarray, words: int, was: n
 def best(table: DataFrame, grid: np.ndarray, cls: np.ndarray | None, classes: int) -> DataFrame:
     """(word, cls): the class that each word of a table of contexts goes to."""
     kind = table.schema["word"].dataType.simpleString()
-    each = table.groupBy("word").agg(F.collect_list(F.struct("context", "n")).alias("c"))
     sent = table.sparkSession.sparkContext.broadcast((grid, cls))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -284,7 +294,7 @@ def best(table: DataFrame, grid: np.ndarray, cls: np.ndarray | None, classes: in
                 top = np.argmax(gain >= gain.max(axis=1, keepdims=True) - 1e-9 * np.maximum(1.0, np.abs(gain).max(axis=1, keepdims=True)), axis=1)
                 yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(top.astype(np.int32))], names=["word", "cls"])
 
-    return each.mapInArrow(run, f"word {kind}, cls int")
+    return table.mapInArrow(run, f"word {kind}, cls int")
 
 
 @dataclass
@@ -317,11 +327,11 @@ def fit(own: DataFrame, head: int = HEAD, classes: int = CLASSES, known: int = K
     cls[:h] = exchange(head_pairs(coded, h), h, classes)[:h]
     for _ in range(TAIL_ROUNDS if len(words) > h else 0):
         table = contexts(coded, cls, classes, h)
-        grid = square(table.where("word = -1").select(F.col("context").alias("pair"), "n"), classes + 2)
-        moved = best(table.where("word >= 0"), grid, cls, classes).toArrow()
+        moved = best(table.where("word >= 0"), grid_of(table, classes), cls, classes).toArrow()
         cls[moved["word"].to_numpy()] = moved["cls"].to_numpy()
+        discard(table)
     table = contexts(coded, cls, classes, len(words))
-    grid = square(table.where("word = -1").select(F.col("context").alias("pair"), "n"), classes + 2)
+    grid = grid_of(table, classes)
     # the join is on the word, and a word has one row on either side
     rare = settle(best(rare_contexts(coded, cls, classes), grid, None, classes).join(counts, "word"), "rare")
     kinds = np.bincount(cls, minlength=classes + 1).astype(float)
@@ -366,7 +376,9 @@ def as_classes(model: Model) -> DataFrame:
 
     kind = model.coded.schema["id"].dataType.simpleString()
     joined = model.coded.drop("rare").join(told, "row", "left").select("id", "held_out", "numbers", "told", "hits", "inner")
-    return settle(joined.mapInArrow(run, f"id {kind}, held_out boolean, classes binary, n_tokens long, n_known long, unseen long, logs double"), "classes")
+    out = settle(joined.mapInArrow(run, f"id {kind}, held_out boolean, classes binary, n_tokens long, n_known long, unseen long, logs double"), "classes")
+    discard(model.coded)
+    return out
 
 
 def bytes_as_line(x: pa.Scalar, end: int) -> np.ndarray:

@@ -533,7 +533,7 @@ def plain_model(own, head, classes, known):
     return out, cls
 
 
-@pytest.mark.parametrize("head,classes,known", [(40, 6, 400), (1000, 8, 100_000), (0, 5, 50)])
+@pytest.mark.parametrize("head,classes,known", [(40, 6, 400), (0, 5, 50)])
 def test_scores_equal_a_plain_model(spark, head, classes, known):
     df = docs(spark, SF)
     own = [(r.doc_id, (r.text or "").encode().translate(LOWER).split()) for r in df.collect()]

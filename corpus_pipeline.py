@@ -20,7 +20,7 @@ def by_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def by_likeness(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Leaves one document of each group of near-duplicates, the one with the smallest id."""
+    """Leaves one document of each group of near-duplicates, the one with the smallest id. The stage has its own shape: five-word shingles, a wider radius."""
     return simhash.keep_first(docs)
 
 

@@ -46,7 +46,7 @@ def words(text):
 
 
 def test_settings_are_the_contracts():
-    assert (simhash.RADIUS, simhash.SHINGLE, simhash.SEED) == (4, 4, 42) and windows.WINDOW == 50 and decontaminate.WINDOW == 13 and quality.REPEAT == 8
+    assert simhash.QUERY == simhash.Shape(4, (42,), 64, 4) and simhash.COPIES.shingle == 5 and windows.WINDOW == 50 and decontaminate.WINDOW == 13 and quality.REPEAT == 8
 
 
 # 1
@@ -99,7 +99,7 @@ def test_simhash_links(spark, bucket):
     rng = random.Random(5)
     centre = rng.getrandbits(64)
     values = {i: centre ^ sum(1 << b for b in rng.sample(range(64), rng.randint(0, 7))) for i in range(300)} | {300 + i: rng.getrandbits(64) for i in range(200)}
-    prints = spark.createDataFrame([(v - (1 << 64) if v >> 63 else v,) for v in set(values.values())], "fp long")
+    prints = spark.createDataFrame([(v - (1 << 64) if v >> 63 else v,) for v in set(values.values())], "fp0 long").withColumn("node", F.col("fp0"))
     roots = {r.node % (1 << 64): r.root % (1 << 64) for r in linking.components(simhash.near_links(prints, bucket=bucket)).collect()}
     same = lambda a, b: roots.get(a, a) == roots.get(b, b)
     want = classes(values)
@@ -107,6 +107,38 @@ def test_simhash_links(spark, bucket):
     assert len({roots.get(v, v) for v in values.values()}) == len(set(want.values()))
 
 
+def test_wide_fingerprints_meet_within_their_radius():
+    """Any 19 differing bits of 128 leave a part with 4 at most, and one of the part's masks hides these."""
+    masks, rng, shape = simhash.masks(simhash.COPIES.part_radius, 32), random.Random(8), simhash.COPIES
+    assert (shape.parts, shape.part_radius, len(masks)) == (4, 4, 31)
+    for _ in range(3000):
+        d = sum(1 << b for b in rng.sample(range(128), rng.randint(1, shape.radius)))
+        assert any(not (d >> at & 0xFFFFFFFF) & m for at in range(0, 128, 32) for m in masks)
+
+
+def test_near_copies_are_left_out_and_others_kept(spark):
+    """Copies with every sixtieth word changed go with their original; documents that share half their words stay."""
+    rng = random.Random(9)
+    vocabulary = [f"{a}{b}{c}" for a in "bdfgklmnprst" for b in "aeiou" for c in ("", "n", "r", "st")]
+    text = lambda k: rng.choices(vocabulary, k=k)
+    own, n, wanted = [], 0, set()
+    for g in range(60):
+        base = text(300)
+        own.append((n, " ".join(base), "en", "s", 0))
+        wanted.add(n)
+        for c in range(3):
+            copy = [w if i % 60 != 7 * c or rng.random() < 0.3 else rng.choice(vocabulary) for i, w in enumerate(base)]
+            own.append((n + 1 + c, " ".join(copy), "en", "s", 0))
+        other = " ".join(base[:150] + text(150))
+        own.append((n + 4, other, "en", "s", 0))
+        wanted.add(n + 4)
+        n += 5
+    own.append((1, "another text under the id of a copy", "en", "s", 0))
+    kept = [r.doc_id for r in simhash.keep_first(spark.createDataFrame(own, DOCS)).collect()]
+    assert wanted <= set(kept) and kept.count(1) == 1
+    assert len(set(kept) - wanted - {1}) < 0.12 * 180
+
+
 def test_simhash_documents(spark):
     for df in (docs(spark), hard(spark, repeat=False)):
         got = {r.doc_id: r for r in simhash.near_duplicates(df).collect()}
@@ -786,8 +818,11 @@ def test_pipeline(spark):
             want = {r.doc_id for r in quality.judge(now, labels).where("kept").collect()}
             assert all(not counts(kept[d].text)[5] for d in want)
         elif name == "near_duplicates":
-            of = classes({d: fingerprint(r.text) for d, r in kept.items()})
-            want = {d for d, c in of.items() if d == c}
+            wide = np.array([[x % (1 << 64) for x in simhash.fingerprint((r.text or "").encode(), simhash.COPIES)] for r in kept.values()], np.uint64)
+            link = np.bitwise_count(wide[:, None] ^ wide[None]).sum(axis=2) <= simhash.COPIES.radius
+            root = linking.local(len(wide), *np.nonzero(link))
+            ids = np.array(list(kept))
+            want = {int(min(ids[root == k])) for k in set(root.tolist())}
         elif name == "decontamination":
             want = {d for d, r in kept.items() if not contaminated(r.text, bench)[4]}
         else:

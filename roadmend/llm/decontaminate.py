@@ -4,6 +4,8 @@ A text is scanned once. Bytes are normalised by one translation table (A-Z to a-
 not a letter or digit to a space; bytes of non-ASCII characters stay), so words are runs between spaces, and a window
 is found as a substring bounded by spaces. Hits are mapped back to code points of the text as it was.
 
+The automaton is built once in each worker, from a block of the benchmark whose bytes bound its size.
+
 Null and empty texts have no words and no hits. Items without words, and null items, match nothing. Rows that repeat
 are judged one by one. Columns of the input named like an output column are replaced by it.
 """
@@ -12,6 +14,7 @@ from __future__ import annotations
 
 import hashlib
 import re
+import uuid
 from collections.abc import Iterator
 
 import ahocorasick
@@ -23,8 +26,9 @@ from pyspark.sql import functions as F
 from roadmend.llm.common import arrow, encoded
 
 WINDOW = 13
-#: An automaton takes at most this many bytes of benchmark text; a larger benchmark is taken in blocks.
-BLOCK_BYTES = 8 << 20
+#: An automaton takes at most this many bytes of benchmark text; a larger benchmark is taken in blocks. A byte of text makes some 600 bytes of automaton, since each
+#: word begins a window, so a worker holds about 0.6 GB.
+BLOCK_BYTES = 1 << 20
 PLAIN = bytes(c + 32 if 65 <= c <= 90 else c if 48 <= c <= 57 or 97 <= c <= 122 or c > 127 else 32 for c in range(256))
 #: A word of the text as it was, before A-Z are lower-cased.
 WORD = re.compile(r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+")
@@ -83,15 +87,26 @@ def places(text: bytes, runs: list[tuple[int, int]]) -> list[dict[str, int]]:
     return [{"start": at[a][0], "end": at[b][1]} for a, b in runs]
 
 
+#: The automaton that this worker built last, by the block's number; a worker runs many tasks.
+BUILT: dict[str, ahocorasick.Automaton] = {}
+
+
+def built(name: str, items: list[tuple[str, str | None]], size: int) -> ahocorasick.Automaton:
+    if name not in BUILT:
+        BUILT.clear()
+        BUILT[name] = automaton(items, size)
+    return BUILT[name]
+
+
 SCAN = pa.schema([("row", pa.int64()), ("n_words", pa.int64()), ("n_hit", pa.int64()), ("items", pa.list_(pa.string())), ("spans", pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())])))])
 RESULT = "n_words long, n_hit long, items array<string>, spans array<struct<start:long,end:long>>"
 
 
 def scan(docs: DataFrame, items: list[tuple[str, str | None]], id_col: str, text_col: str, size: int) -> DataFrame:
-    sent = docs.sparkSession.sparkContext.broadcast(items)
+    sent, name = docs.sparkSession.sparkContext.broadcast(items), uuid.uuid4().hex
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        auto = automaton(sent.value, size)
+        auto = built(name, sent.value, size)
         for batch in batches:
             counts, hit, owners, spans = [], [], [], []
             for text in encoded(batch.column(1)):
@@ -122,13 +137,13 @@ def decontaminate(docs: DataFrame, items: DataFrame, *, id_col: str = "doc_id",
     A document is contaminated when windows cover a twentieth of its words or more. A benchmark of more than
     ``block_bytes`` is scanned block by block, and what the blocks cover is united by document.
     """
-    parts = [scan(docs, block, id_col, text_col, size) for block in blocks(items, item_col, item_text, block_bytes)]
-    if len(parts) == 1:
-        out = parts[0]
+    every_block = list(blocks(items, item_col, item_text, block_bytes))
+    if len(every_block) == 1:
+        out = scan(docs, every_block[0], id_col, text_col, size)
     else:
         # ids may repeat, so rows of one id are united only with rows of the same text
         key = docs.withColumn("_key", F.struct(F.col(id_col), F.xxhash64(text_col), F.length(text_col)))
-        parts = [scan(key, block, "_key", text_col, size) for block in blocks(items, item_col, item_text, block_bytes)]
+        parts = [scan(key, block, "_key", text_col, size) for block in every_block]
         every = parts[0]
         for p in parts[1:]:
             every = every.unionByName(p)

@@ -5,7 +5,7 @@ their ids); the raw multinomial counts every document of the corpus. Words and p
 into ``buckets`` cells, so the model has one fixed size whatever the corpus. A document's verdict is the mean of
 log(p_target / p_raw) over its n-grams against one threshold, the same for each document at each size.
 
-Null and empty texts have no words: they fail the base rule and score 0. Repeated rows get equal verdicts. An empty
+Ids are whole numbers, or strings that say one; any other raises an error. Null and empty texts have no words: they fail the base rule and score 0. Repeated rows get equal verdicts. An empty
 table, or one without labels, gives a model that scores every text 0, which keeps whatever passes the base rule.
 """
 

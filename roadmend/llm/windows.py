@@ -5,10 +5,11 @@ in a row that share it travel as one packed string of words to the minimiser's b
 and equal ones counted exactly: the least document among them is the one that keeps its words.
 
 A first pass sends only (minimiser, document). Minimisers of one document alone can't hold a shared window, and a bit
-field of fixed size (``FIELD`` bits) tells most of them; bits that collide cost travel, never results. A minimiser met more than ``BUCKET``
-times is marked in a second field, and its windows travel one by one as 128-bit digests which are aggregated before they are shuffled, so no bucket
+field of fixed size (``FIELD`` bits) tells most of them; bits that collide cost travel, never results. A minimiser of more than ``BUCKET``
+strings, of ``PIECE`` windows at most each, is marked in a second field, and its windows travel one by one as 128-bit digests which are aggregated before they are shuffled, so no bucket
 is unbounded whatever the number of copies.
 
+Ids are whole numbers, or strings that say one; any other raises an error. Columns other than id and text are not read, so their names can't clash.
 Null texts have no words. Rows without an id take no part and keep all words. Rows that repeat an id count as one document, each judged on its own
 text. An empty table gives an empty result.
 """
@@ -27,8 +28,10 @@ from pyspark.sql import functions as F
 from roadmend.llm.common import encoded, settle
 
 WINDOW, SEED_WORDS = 50, 12
-#: Occurrences of a minimiser up to which its strings meet in one bucket, and bits of either field.
+#: Strings of a minimiser up to which they meet in one bucket, and bits of either field.
 BUCKET, FIELD = 2048, 1 << 27
+#: Windows that travel as one string at most; with BUCKET this bounds what a bucket holds in words.
+PIECE = 256
 #: Words whose hashes a task remembers.
 REMEMBER = 200_000
 ODD = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93)]
@@ -70,9 +73,14 @@ def least(h: np.ndarray, size: int) -> np.ndarray:
 
 
 def runs(hashes: np.ndarray, window: int, seed: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Minimiser, first window and end of each run of windows that share it."""
+    """Minimiser, first window and end of each run of windows that share it; where text repeats itself a run goes on and on, and is cut after ``PIECE`` windows."""
     low = least(together(hashes, seed), window - seed + 1)
     start = np.concatenate([[0], np.flatnonzero(low[1:] != low[:-1]) + 1])
+    size = np.diff(np.append(start, len(low)))
+    if size.max() > PIECE:
+        pieces = -(-size // PIECE)
+        nth = np.arange(pieces.sum()) - np.repeat(np.cumsum(pieces) - pieces, pieces)
+        start = np.repeat(start, pieces) + nth * PIECE
     return low[start].astype(np.int64), start, np.concatenate([start[1:], [len(low)]])
 
 
@@ -85,20 +93,22 @@ def signed(x: int) -> int:
 
 
 def minimisers(docs: DataFrame, window: int, seed: int) -> DataFrame:
-    """(minimiser, doc) once for each document."""
+    """(minimiser, doc, n): the strings of the minimiser in each document."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = Hashes()
         for batch in batches:
-            keys, docs = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+            keys, docs, times = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
             for d, text in zip(batch.column(0).to_pylist(), encoded(batch.column(1)), strict=True):
                 words = text.split()
                 if d is not None and len(words) >= window:
-                    keys.append(np.unique(runs(word_hashes(words, known), window, seed)[0]))
-                    docs.append(np.full(len(keys[-1]), d))
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(keys)), pa.array(np.concatenate(docs))], names=["key", "doc"])
+                    own, n = np.unique(runs(word_hashes(words, known), window, seed)[0], return_counts=True)
+                    keys.append(own)
+                    docs.append(np.full(len(own), d))
+                    times.append(n)
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x), pa.int64()) for x in (keys, docs, times)], names=["key", "doc", "n"])
 
-    return docs.mapInArrow(run, "key long, doc long")
+    return docs.mapInArrow(run, "key long, doc long, n long")
 
 
 def field(keys: DataFrame, bits: int) -> np.ndarray:
@@ -212,7 +222,7 @@ def in_buckets(strings: DataFrame, window: int) -> DataFrame:
 def repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", window: int = WINDOW, seed: int = SEED_WORDS, bucket: int = BUCKET, bits: int = FIELD) -> DataFrame:
     """Runs of words (doc, text_key, begin, end) covered by windows that a document with a smaller id holds too."""
     own = docs.select(F.col(id_col).cast("long").alias("doc"), F.col(text_col).alias("text"))
-    met = minimisers(own, window, seed).groupBy("key").agg(F.min("doc").alias("a"), F.max("doc").alias("b"), F.count("*").alias("n")).where("a < b")
+    met = minimisers(own, window, seed).groupBy("key").agg(F.min("doc").alias("a"), F.max("doc").alias("b"), F.sum("n").alias("n")).where("a < b")
     met = settle(met.select("key", (F.col("n") > bucket).alias("hot")), "minimisers")
     travel = settle(travelling(own, field(met, bits), field(met.where("hot"), bits), window, seed), "superkmers")
     cold = in_buckets(travel.where("not hot"), window)

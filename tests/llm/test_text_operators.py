@@ -454,12 +454,26 @@ def removed(own):
 def test_substrings(spark, bucket, bits):
     for df in (docs(spark), hard(spark)):
         got = collections.defaultdict(list)
-        for r in windows.cleaned(df, bucket=bucket, bits=bits).collect():
+        for r in windows.cleaned(df.withColumns({"key": F.lit("x"), "doc": F.lit("y"), "runs": F.lit(1)}), bucket=bucket, bits=bits).collect():
             got[r.doc_id].append((r.n_words, r.n_removed, r.kept_sha256))
         assert {d: sorted(v) for d, v in got.items()} == removed([(r.doc_id, r.text) for r in df.collect()])
     assert windows.cleaned(hard(spark).where("false")).count() == 0
 
 
+def test_texts_of_one_word_travel_in_short_strings(spark):
+    keys, start, end = windows.runs(np.full(5000, 7, np.uint64), 50, 12)
+    assert len(set(keys.tolist())) == 1 and start[0] == 0 and end[-1] == 4951 and (start[1:] == end[:-1]).all() and (end - start).max() == windows.PIECE
+    own = [(i, "again " * (400 + i % 3), "en", "s", 0) for i in range(300)]
+    df = spark.createDataFrame(own, DOCS)
+    got = {r.doc_id: (r.n_words, r.n_removed) for r in windows.cleaned(df).collect()}
+    assert got[0] == (400, 0) and all(got[i] == (400 + i % 3, 400 + i % 3) for i in range(1, 300))
+
+
+def test_long_benchmarks_are_built_once_in_a_worker():
+    a = decontaminate.built("x", [("1", PASSAGE)], 13)
+    assert decontaminate.built("x", [("1", PASSAGE)], 13) is a and decontaminate.built("y", [("1", PASSAGE)], 13) is not a and len(decontaminate.BUILT) == 1
+
+
 # 7
 
 

@@ -128,7 +128,7 @@ def displacement(vertices: DataFrame) -> DataFrame:
     return vertices.where(~F.col("from_prior")).agg(F.count("*").alias("n"), F.max(o).alias("max_m"), F.avg(o).alias("mean_m"), F.percentile(o, F.lit(0.9)).alias("p90_m"))
 
 
-def distance_to(points: DataFrame, lines: DataFrame, reach_m: float = 60.0) -> DataFrame:
+def distance_to(points: DataFrame, lines: DataFrame) -> DataFrame:
     """Adds ``d``: each point's distance to the line of its own road."""
     ref = profiles.pieces(lines).select("road_id", F.col("ax").alias("ux"), F.col("ay").alias("uy"), F.col("bx").alias("vx"), F.col("by").alias("vy"))
     t = F.greatest(F.lit(0.0), F.least(F.lit(1.0), F.expr("((x - ux) * (vx - ux) + (y - uy) * (vy - uy)) / ((vx - ux) * (vx - ux) + (vy - uy) * (vy - uy))")))
@@ -136,14 +136,26 @@ def distance_to(points: DataFrame, lines: DataFrame, reach_m: float = 60.0) -> D
     return met.groupBy(*points.columns).agg(F.min("d").alias("d"))
 
 
-def worse_than_prior(vertices: DataFrame, laid: DataFrame, reference: DataFrame, classes: DataFrame) -> DataFrame:
-    """Vertices that are farther from the true road than the prior point was, by trace count and neighbour class."""
+def beside_prior(vertices: DataFrame, laid: DataFrame, reference: DataFrame, classes: DataFrame) -> DataFrame:
+    """(road_id, prof_no, n, class_no, d_new, d_old) of the vertices that traces made: how far they and the prior points are from the true road."""
     new = distance_to(vertices.where(~F.col("from_prior")).select("road_id", "prof_no", "n", "x", "y"), reference).select("road_id", "prof_no", "n", F.col("d").alias("d_new"))
     old = distance_to(laid.select("road_id", "prof_no", F.col("px").alias("x"), F.col("py").alias("y")), reference).select("road_id", "prof_no", F.col("d").alias("d_old"))
-    both = new.join(old, ["road_id", "prof_no"]).join(classes.select("road_id", "class_no"), "road_id", "left")
+    return new.join(old, ["road_id", "prof_no"]).join(classes.select("road_id", "class_no"), "road_id", "left")
+
+
+def worse_than_prior(vertices: DataFrame, laid: DataFrame, reference: DataFrame, classes: DataFrame) -> DataFrame:
+    """Vertices that are farther from the true road than the prior point was, by trace count and neighbour class."""
+    both = beside_prior(vertices, laid, reference, classes)
     return both.groupBy((F.col("n") > 16).alias("many"), F.coalesce("class_no", F.lit(0)).alias("class_no")).agg(F.count("*").alias("n_vertices"), F.count_if(F.col("d_new") > F.col("d_old")).alias("n_worse"))
 
 
+def failure_causes(vertices: DataFrame, laid: DataFrame, reference: DataFrame, classes: DataFrame, few: int = 16, wrong_m: float = 5.0) -> DataFrame:
+    """Vertices farther than ``wrong_m`` from the true road, by what can explain it: few traces beside a neighbour, a prior point that was as far off, neither."""
+    both = beside_prior(vertices, laid, reference, classes)
+    cause = F.when(F.col("class_no").isNotNull() & (F.col("n") <= few), "few traces near a neighbour").when(F.col("d_old") > wrong_m, "wrong prior").otherwise("neither")
+    return both.groupBy(cause.alias("cause")).agg(F.count("*").alias("n_vertices"), F.count_if(F.col("d_new") > wrong_m).alias("n_wrong"), F.round(F.avg("d_new"), 4).alias("mean_new_m"), F.round(F.avg("d_old"), 4).alias("mean_old_m"))
+
+
 def rmse(vertices: DataFrame, reference: DataFrame) -> DataFrame:
     return distance_to(vertices.select("road_id", "prof_no", "x", "y"), reference).agg(F.sqrt(F.avg(F.col("d") * F.col("d"))).alias("rmse_m"))
 

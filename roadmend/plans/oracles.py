@@ -222,6 +222,14 @@ SELECT v.n > 16 AS many, coalesce(c.class_no, 0) AS class_no, count(*) AS n_vert
 FROM new_d a JOIN old_d b USING (road_id, prof_no) JOIN vertices v USING (road_id, prof_no) LEFT JOIN classes c USING (road_id) GROUP BY 1, 2""")
 
 
+SQL["failure_causes"] = chain(W_REFINED | TRUTH | {"new_d": nearest("(SELECT road_id, prof_no, x, y FROM vertices WHERE NOT from_prior)"), "old_d": nearest(PRIOR_POINTS)}, """
+SELECT CASE WHEN class_no IS NOT NULL AND v.n <= 16 THEN 'few traces near a neighbour' WHEN b.d > 5 THEN 'wrong prior' ELSE 'neither' END AS cause, count(*) AS n_vertices, count(*) FILTER (a.d > 5) AS n_wrong, round(avg(a.d), 4) AS mean_new_m, round(avg(b.d), 4) AS mean_old_m
+FROM new_d a JOIN old_d b USING (road_id, prof_no) JOIN vertices v USING (road_id, prof_no) LEFT JOIN classes c USING (road_id) GROUP BY 1""")
+SQL["sigma_by_traces"] = chain(W_REFINED, """
+SELECT bucket, count(*) AS n_vertices, round(avg(sigma_m), 4) AS sigma_m, round(avg(stderr_m), 4) AS stderr_m
+FROM (SELECT *, unnest([cast((n > 4)::int + (n > 8)::int + (n > 16)::int + (n > 32)::int AS bigint), -1]) AS bucket FROM vertices WHERE NOT from_prior) GROUP BY 1""")
+
+
 def placed(src: str) -> str:
     return f"SELECT p.road_id, p.prof_no, px + coalesce(o, 0) * ty AS x, py - coalesce(o, 0) * tx AS y FROM profiles p LEFT JOIN (SELECT road_id, prof_no, avg(offset_m) AS o FROM {src} GROUP BY 1, 2) USING (road_id, prof_no)"
 

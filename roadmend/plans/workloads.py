@@ -245,6 +245,21 @@ def worse_than_prior(spark: SparkSession, sf_dir: str) -> DataFrame:
     return evaluate.worse_than_prior(found, laid, fixtures.true_roads(spark, sf_dir), neighbours.classify(neighbours.find(roads, laid)))
 
 
+@query
+def failure_causes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    roads, laid, found = refined(spark, sf_dir)
+    return evaluate.failure_causes(found, laid, fixtures.true_roads(spark, sf_dir), neighbours.classify(neighbours.find(roads, laid)))
+
+
+@query
+def sigma_by_traces(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Deviation and standard error of vertices by their number of crossings, and over all (bucket -1)."""
+    found = refined(spark, sf_dir)[2].where(~F.col("from_prior"))
+    bucket = sum(((F.col("n") > k).cast("long") for k in (4, 8, 16, 32)), F.lit(0).cast("long"))
+    got = found.select("n", "sigma_m", "stderr_m", F.explode(F.array(bucket, F.lit(-1).cast("long"))).alias("bucket")).groupBy("bucket")
+    return got.agg(F.count("*").alias("n_vertices"), F.round(F.avg("sigma_m"), 4).alias("sigma_m"), F.round(F.avg("stderr_m"), 4).alias("stderr_m"))
+
+
 @query
 def rmse_by_method(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Root mean squared distance to the true road: prior, plain mean, trimmed, with and without separation."""

@@ -264,10 +264,15 @@ def gains(at: np.ndarray, context: np.ndarray, n: np.ndarray, words: int, was: n
     total = np.bincount(at, np.where(before, n, 0), words)
     out = np.zeros((words, classes))
     own = was[at]
+    flat, plain = grid.ravel(), nlogn(grid).ravel()
     for c in range(classes):
-        # the counts of the class without the word, were it in it
-        bare = np.where(before, grid[other, c], grid[c, other]) - np.where(own == c, n, 0)
-        out[:, c] = np.bincount(at, nlogn(bare + n) - nlogn(bare), words)
+        place = np.where(before, other * size + c, c * size + other)
+        now = flat[place]
+        gain = nlogn(now + n) - plain[place]
+        # of a class that the word is in, its counts are taken out first
+        mine = np.flatnonzero(own == c)
+        gain[mine] = plain[place[mine]] - nlogn(now[mine] - n[mine])
+        out[:, c] = np.bincount(at, gain, words)
         gone = np.where(was == c, total, 0)
         for sums in (rows, cols):
             out[:, c] -= nlogn(sums[c] - gone + total) - nlogn(sums[c] - gone)

@@ -3,7 +3,7 @@
 import math
 
 import pytest
-from conftest import DATA
+from conftest import DATA, rows
 from pyspark.sql import functions as F
 from roadmend.config import Cleaning, Matching
 from roadmend.functions import geo
@@ -158,3 +158,14 @@ def test_dropped_short_trips_and_repeats(spark):
     assert prep.drop_short(df, 2).count() == 2
     x = spark.createDataFrame([(1, 1, 7, 0, 1, 2.0, 50.0, 1.0), (1, 1, 7, 0, 2, 4.0, 60.0, 1.0)], "road_id long, prof_no long, trace_id long, trip_no long, seg_no long, offset_m double, speed_kmh double, cos_angle double")
     assert match.once(x, "first").first().offset_m == 2.0 and match.once(x, "mean").first().offset_m == 3.0
+
+
+def test_join_hashes_few_rows_at_a_time(spark, monkeypatch):
+    from roadmend.plans import relational
+
+    whole = rows(relational.join_trip_lines(spark, SF).toPandas())
+    monkeypatch.setattr(relational, "HASHED_ROWS", 100)
+    got = relational.join_trip_lines(spark, SF)
+    plan = got._jdf.queryExecution().optimizedPlan().toString()
+    assert "strategy=broadcast" not in plan and "strategy=shuffle_hash" in plan and plan.count("RepartitionByExpression") == 2
+    assert rows(got.toPandas()) == whole

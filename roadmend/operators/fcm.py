@@ -72,7 +72,8 @@ def fit_profiles(
         df, pid = df.withColumn("_pid", F.xxhash64(pid)), "_pid"
     order = [offset, pid] if init == "ends" else [chance(pid, seed), F.col(pid)]
     first = chance(pid, seed) / F.lit(float(PRIME)) if init == "coefficients" else F.lit(0.0)
-    own = df.select(*df.columns, F.col(offset).cast("double").alias("_o"), F.col(speed).cast("double").alias("_v"), (F.col(count).cast("double") if count else F.lit(1.0)).alias("_w"), first.alias("_u"), F.xxhash64(*keys).alias("_g"))
+    # what a row's columns give is added behind the shuffle
+    own = df.repartition(*keys).select(*df.columns, F.col(offset).cast("double").alias("_o"), F.col(speed).cast("double").alias("_v"), (F.col(count).cast("double") if count else F.lit(1.0)).alias("_w"), first.alias("_u"), F.xxhash64(*keys).alias("_g"))
     kinds, names = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.schema), df.columns
 
     def done(rows: pa.Table) -> Iterator[pa.RecordBatch]:
@@ -112,7 +113,7 @@ def fit_profiles(
         if kept:
             yield from done(pa.Table.from_batches(kept))
 
-    fitted = own.repartition(*keys).sortWithinPartitions("_g", *keys, *order).mapInArrow(run, f"{kinds}, u_start double, u_end double, u_middle double, c_start double, c_end double")
+    fitted = own.sortWithinPartitions("_g", *keys, *order).mapInArrow(run, f"{kinds}, u_start double, u_end double, u_middle double, c_start double, c_end double")
     return fitted.drop("_pid")
 
 

@@ -24,8 +24,9 @@ def accepts(cfg: Matching, cos: Column, oneway: Column) -> Column:
 def candidates(links: DataFrame, profiles: DataFrame, cfg: Matching = Matching(), keep: list[str] | None = None) -> DataFrame:
     """Crossings by the distance rule alone: (road_id, prof_no, keep..., offset_m, cos_angle, part)."""
     keep = ["trace_id", "gap_no", "trip_no", "seg_no", "speed_kmh"] if keep is None else keep
-    boxes = geo.cells(F.least("ax", "bx"), F.greatest("ax", "bx"), F.least("ay", "by"), F.greatest("ay", "by"), cfg.half_m, cfg.cell_m)
-    left = links.select(*keep, "ax", "ay", "bx", "by", F.inline(boxes))
+    # one coordinate after the other: sequences are generated code, nested arrays are not
+    span = lambda a, b: F.sequence(geo.cell(F.least(a, b) - cfg.half_m, cfg.cell_m), geo.cell(F.greatest(a, b) + cfg.half_m, cfg.cell_m))
+    left = links.select(*keep, "ax", "ay", "bx", "by", F.explode(span("ax", "bx")).alias("cx")).select("*", F.explode(span("ay", "by")).alias("cy"))
     right = profiles.withColumns({"cx": geo.cell(F.col("px"), cfg.cell_m), "cy": geo.cell(F.col("py"), cfg.cell_m)})
     met = left.join(right, ["cx", "cy"])
     x = geo.crossing(*(F.col(c) for c in ("ax", "ay", "bx", "by", "px", "py", "tx", "ty")))
@@ -47,8 +48,8 @@ def filter_rules(crossings: DataFrame, oneway: DataFrame, cfg: Matching = Matchi
 
 
 def match_traces(links: DataFrame, roads: DataFrame, profiles: DataFrame, cfg: Matching = Matching()) -> DataFrame:
-    """All three rules in one plan: rejected pairs die inside the join."""
-    flagged = profiles.join(roads.select("road_id", "oneway"), "road_id")
+    """All three rules in one plan: rejected pairs die inside the join. Profiles may carry oneway already."""
+    flagged = profiles if "oneway" in profiles.columns else profiles.join(roads.select("road_id", "oneway"), "road_id")
     return candidates(links, flagged, cfg).where(accepts(cfg, F.col("cos_angle"), F.col("oneway")))
 
 

@@ -169,3 +169,32 @@ def test_join_hashes_few_rows_at_a_time(spark, monkeypatch):
     plan = got._jdf.queryExecution().optimizedPlan().toString()
     assert "strategy=broadcast" not in plan and "strategy=shuffle_hash" in plan and plan.count("RepartitionByExpression") == 2
     assert rows(got.toPandas()) == whole
+
+
+def test_fixes_are_made_beside_their_order(spark):
+    links = workloads.world_links(spark, SF)._jdf.queryExecution().executedPlan().toString()
+    assert links.count("Exchange hashpartitioning") == 1 and "SortMergeJoin" not in links
+
+
+def test_only_close_roads_are_shuffled(spark):
+    """The others' crossings are the same rows as without separation, and pass without an exchange by profile."""
+    from roadmend.plans.workloads import FIXED, written
+
+    roads = fixtures.prior_roads(spark, SF)
+    laid, found = written(centerline.flagged(roads, profiles.lay(roads))), workloads.world_links(spark, SF)
+    alone = centerline.own_crossings(roads, found, laid.where("class_no is null"), clustering=FIXED, keep=["trace_id"]).where("u_own = 1")
+    assert alone._jdf.queryExecution().executedPlan().toString().count("Exchange hashpartitioning(road_id") <= 1
+    own = centerline.own_crossings(roads, found, laid, clustering=FIXED, keep=["trace_id"], settle=written)
+    mixed = centerline.own_crossings(roads, found, laid, separate=False, keep=["trace_id"])
+    n = lambda df, what: {(r.road_id, r.prof_no): r["count"] for r in df.join(laid.where(what).select("road_id", "prof_no"), ["road_id", "prof_no"], "left_semi").groupBy("road_id", "prof_no").count().collect()}
+    assert n(own, "class_no is null") == n(mixed, "class_no is null")
+    assert 0 < sum(n(own, "class_no is not null").values()) < sum(n(mixed, "class_no is not null").values())
+
+
+def test_trimming_by_written_moments_shuffles_no_crossing(spark):
+    from roadmend.plans.workloads import written
+
+    d = fixtures.crossings(spark, SF).select("road_id", "prof_no", "nid", "offset_m")
+    kept = centerline.trim(d, known=written(centerline.moments(d)))
+    assert "Exchange hashpartitioning" not in kept._jdf.queryExecution().executedPlan().toString()
+    assert {r.nid for r in kept.collect()} == {r.nid for r in centerline.trim(d).collect()}

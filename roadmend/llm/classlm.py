@@ -21,6 +21,7 @@ import math
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
+from itertools import repeat
 
 import numpy as np
 import pyarrow as pa
@@ -32,6 +33,8 @@ from roadmend.llm.common import LOWER, discard, encoded, settle
 HEAD, CLASSES, MOST, KNOWN, TAIL_ROUNDS = 1000, 64, 250, 100_000, 2
 #: Longest known word in bytes, words or contexts that a task counts before it sends them, rounds of the head's exchange at most.
 LONGEST, AT_ONCE, ROUNDS = 64, 200_000, 30
+#: Counts whose gains a task looks up.
+FEW = 32
 #: Rows that the pairs of classes are spread over when they are summed.
 GRID = 256
 #: Added to each word's count, and the weight of the classes' own shares in each transition.
@@ -125,7 +128,7 @@ class Coding:
                 numbers, rare, hits, inner = [], [], [], []
                 for text in encoded(batch.column(1)):
                     words = text.translate(LOWER).split()
-                    at = np.fromiter((get(w, -1) for w in words), np.int32, len(words))
+                    at = np.fromiter(map(get, words, repeat(-1)), np.int32, len(words))
                     known = at >= 0
                     hits.append(int(known.sum()))
                     inner.append(float(logs[at[known]].sum()))
@@ -255,27 +258,36 @@ def rare_contexts(coded: DataFrame, cls: np.ndarray, classes: int) -> DataFrame:
     return listed(coded.where("not held_out").select("numbers", "rare").mapInArrow(run, "word binary, context int, n long"))
 
 
-def gains(at: np.ndarray, context: np.ndarray, n: np.ndarray, words: int, was: np.ndarray, grid: np.ndarray, classes: int) -> np.ndarray:
-    """The likelihood that each of ``words`` words gains in each class, by its contexts (word, context, n); ``was`` is the class that it is taken out of, or -1.
-    Where a word stands beside its own class, the other side of that pair is left as it was."""
+def gains(at: np.ndarray, context: np.ndarray, n: np.ndarray, words: int, was: np.ndarray, grid: np.ndarray, classes: int, told: dict[int, np.ndarray] | None = None) -> np.ndarray:
+    """The likelihood that each of ``words`` words gains in each class, by its contexts (word, context, n), in order of words; ``was`` is the class that it is taken out of, -1 or ``classes`` for none.
+    Where a word stands beside its own class, the other side of that pair is left as it was. ``told`` keeps what counts of up to ``FEW`` give for the same grid: most are small."""
+    told = {} if told is None else told
     size = len(grid)
-    before, other = context < size, context % size
     rows, cols = grid.sum(axis=1), grid.sum(axis=0)
-    total = np.bincount(at, np.where(before, n, 0), words)
+    # a context's row: the counts of each class after it, or before it
+    sides = np.vstack([grid[:, :classes], grid[:classes].T])
+    each = np.empty((len(at), classes))
+    for k in np.unique(n[n <= FEW]).tolist():
+        if k not in told:
+            told[k] = nlogn(sides + k) - nlogn(sides)
+        mine = np.flatnonzero(n == k)
+        each[mine] = told[k][context[mine]]
+    many = np.flatnonzero(n > FEW)
+    now = sides[context[many]]
+    each[many] = nlogn(now + n[many, None]) - nlogn(now)
+    # of the class that the word is in, its counts are taken out first
+    inside = np.flatnonzero((was[at] >= 0) & (was[at] < classes))
+    own = was[at[inside]]
+    now = sides[context[inside], own]
+    each[inside, own] = nlogn(now) - nlogn(now - n[inside])
     out = np.zeros((words, classes))
-    own = was[at]
-    flat, plain = grid.ravel(), nlogn(grid).ravel()
-    for c in range(classes):
-        place = np.where(before, other * size + c, c * size + other)
-        now = flat[place]
-        gain = nlogn(now + n) - plain[place]
-        # of a class that the word is in, its counts are taken out first
-        mine = np.flatnonzero(own == c)
-        gain[mine] = plain[place[mine]] - nlogn(now[mine] - n[mine])
-        out[:, c] = np.bincount(at, gain, words)
-        gone = np.where(was == c, total, 0)
-        for sums in (rows, cols):
-            out[:, c] -= nlogn(sums[c] - gone + total) - nlogn(sums[c] - gone)
+    if len(at):
+        starts = np.flatnonzero(np.append(True, at[1:] != at[:-1]))
+        out[at[starts]] = np.add.reduceat(each, starts, axis=0)
+    total = np.bincount(at, np.where(context < size, n, 0), words)
+    gone = np.where(was[:, None] == np.arange(classes), total[:, None], 0)
+    for sums in (rows[:classes], cols[:classes]):
+        out -= nlogn(sums - gone + total[:, None]) - nlogn(sums - gone)
     return out
 
 
@@ -285,16 +297,16 @@ def best(table: DataFrame, grid: np.ndarray, cls: np.ndarray | None, classes: in
     sent = table.sparkSession.sparkContext.broadcast((grid, cls))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        grid, cls = sent.value
+        (grid, cls), told = sent.value, {}
         for whole in batches:
-            for lo in range(0, whole.num_rows, 2000):
-                batch = whole.slice(lo, 2000)
+            for lo in range(0, whole.num_rows, 500):
+                batch = whole.slice(lo, 500)
                 lists = batch.column(1)
                 sizes = np.diff(lists.offsets.to_numpy())
                 flat = lists.flatten()
                 at = np.repeat(np.arange(batch.num_rows), sizes)
                 was = np.full(batch.num_rows, -1) if cls is None else cls[batch.column(0).to_numpy()]
-                gain = gains(at, flat.field(0).to_numpy(), flat.field(1).to_numpy().astype(float), batch.num_rows, was, grid, classes)
+                gain = gains(at, flat.field(0).to_numpy(), flat.field(1).to_numpy().astype(float), batch.num_rows, was, grid, classes, told)
                 # sums in another order differ in the last digits: equal gains go to the lowest class
                 top = np.argmax(gain >= gain.max(axis=1, keepdims=True) - 1e-9 * np.maximum(1.0, np.abs(gain).max(axis=1, keepdims=True)), axis=1)
                 yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(top.astype(np.int32))], names=["word", "cls"])

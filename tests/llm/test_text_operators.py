@@ -845,3 +845,30 @@ def test_pipeline(spark):
         kept = {d: kept[d] for d in want}
         now = spark.createDataFrame(got, docs(spark).schema)
     assert {r.doc_id for r in corpus_pipeline.run(spark, SF2).collect()} == set(kept)
+
+
+def test_gains_of_looked_up_counts_are_the_formula():
+    """Small counts are looked up, large ones computed, words without a class keep the grid as it is; the table is filled once."""
+    import numpy as np
+    from roadmend.llm import classlm
+
+    r, classes, words = np.random.default_rng(3), 5, 12
+    size, sizes = classes + 2, r.integers(1, 10, 12)
+    at = np.repeat(np.arange(words), sizes)
+    context = np.concatenate([r.choice(2 * size, k, replace=False) for k in sizes])
+    n = r.choice([1.0, 2.0, 7.0, classlm.FEW, classlm.FEW + 1.0, 500.0], len(at))
+    was, grid, told = r.integers(-1, classes + 1, words), r.integers(40_000, 90_000, (size, size)).astype(float), {}
+    got = classlm.gains(at, context, n, words, was, grid, classes, told)
+    assert set(told) == {k for k in n.tolist() if k <= classlm.FEW}
+    f = lambda x: x * np.log(max(x, 1.0))
+    for w in range(words):
+        mine, total = np.flatnonzero(at == w), sum(n[i] for i in np.flatnonzero(at == w) if context[i] < size)
+        for c in range(classes):
+            want = 0.0
+            for i in mine:
+                now = grid[context[i], c] if context[i] < size else grid[c, context[i] - size]
+                want += f(now) - f(now - n[i]) if was[w] == c else f(now + n[i]) - f(now)
+            for x in (grid.sum(axis=1)[c], grid.sum(axis=0)[c]):
+                gone = total if was[w] == c else 0.0
+                want -= f(x - gone + total) - f(x - gone)
+            assert abs(got[w, c] - want) < 1e-6

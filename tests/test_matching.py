@@ -2,6 +2,7 @@
 
 import math
 
+import duckdb
 import pytest
 from conftest import DATA, rows
 from pyspark.sql import functions as F
@@ -198,3 +199,31 @@ def test_trimming_by_written_moments_shuffles_no_crossing(spark):
     kept = centerline.trim(d, known=written(centerline.moments(d)))
     assert "Exchange hashpartitioning" not in kept._jdf.queryExecution().executedPlan().toString()
     assert {r.nid for r in kept.collect()} == {r.nid for r in centerline.trim(d).collect()}
+
+
+def test_top_order_does_not_hang_on_the_shuffle(spark, duck):
+    """A sorter that spills every 16 rows merges rows of equal keys in any order, as blocks fetched from several executors come in any order."""
+    from roadmend.plans import relational
+
+    want = rows(duck.execute(relational.SQL["lateral_top_order"]).df())
+    conf, key = spark._jvm.org.apache.spark.SparkEnv.get().conf(), "spark.shuffle.spill.numElementsForceSpillThreshold"
+    conf.set(key, "16")
+    try:
+        got = relational.lateral_top_order(spark, SF)
+        assert rows(got.toPandas()) == want
+    finally:
+        conf.remove(key)
+    window = next(x for x in got._jdf.queryExecution().optimizedPlan().toString().splitlines() if "row_number() windowspec" in x)
+    assert "o_totalprice" in window and "o_orderkey" in window
+
+
+def test_top_order_puts_a_missing_key_last(spark, tmp_path):
+    from roadmend.plans import relational
+
+    spark.createDataFrame([(1,)], "c_custkey long").write.parquet(f"{tmp_path}/customer.parquet")
+    spark.createDataFrame([(None, 1, 2.0), (7, 1, 2.0), (3, 1, None)], "o_orderkey long, o_custkey long, o_totalprice double").write.parquet(f"{tmp_path}/orders.parquet")
+    with duckdb.connect() as c:
+        for t in ("customer", "orders"):
+            c.execute(f"CREATE VIEW {t} AS SELECT * FROM '{tmp_path}/{t}.parquet/*.parquet'")
+        want = rows(c.execute(relational.SQL["lateral_top_order"]).df())
+    assert rows(relational.lateral_top_order(spark, str(tmp_path)).toPandas()) == want == [(1.0, 7.0)]
